@@ -55,6 +55,8 @@ def encode(ids: np.ndarray, escapes: list[int] | None = None, block: int = BLOCK
     pick = np.full(n, COUNTS.index(1), np.int64)
     for selector in range(len(COUNTS) - 2, -1, -1):  # ever more ids a word
         count = COUNTS[selector]
+        if count > n:
+            continue
         wide = 60 // count
         fits = here + count <= end
         if top >> wide:
