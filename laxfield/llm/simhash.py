@@ -215,21 +215,63 @@ def components(edges: DataFrame, most: int = 60) -> DataFrame:
 def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = SHINGLE, seed: int = SEED, radius: int = RADIUS) -> DataFrame:
     """doc_id, fingerprint (16 hex digits), component_id (smallest doc_id in reach) for every row."""
     rows = cut(fingerprints(docs, id_col, text_col, width, seed))
+    return groups_of(rows, radius).select(
+        "doc_id",
+        F.lower(F.lpad(F.hex("_fp"), 16, "0")).alias("fingerprint"),
+        "component_id",
+    )
+
+
+def _word_fingerprints(families: int, seed: int):
+    """SimHashes over the distinct words of a text, one for each family of hash functions."""
+
+    def one(text: str | None) -> list[int]:
+        words = {*(text or "").encode("utf-8", "surrogatepass").lower().split()}
+        base = np.array([xxhash.xxh64_intdigest(w, seed) for w in words], np.uint64)
+        out = []
+        for k in range(families):
+            h = base + np.uint64(0x9E3779B97F4A7C15 * k % 2**64)  # splitmix finish
+            h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+            h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+            bits = np.unpackbits((h ^ (h >> np.uint64(31))).astype(">u8").view(np.uint8).reshape(-1, 8), axis=1)
+            out.append(int.from_bytes(np.packbits(bits.sum(0, dtype=np.int64) * 2 > len(h)).tobytes(), "big", signed=True))
+        return out
+
+    def run(batches):
+        for batch in batches:
+            found = [one(x.as_py()) for x in batch.column(1)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int64()))], names=["_id", "_fps"])
+
+    return run
+
+
+def groups_of(rows: DataFrame, radius: int) -> DataFrame:
+    """doc_id and component_id from (_id, _fp): the smallest id among linked fingerprints."""
     distinct = cut(rows.groupBy("_fp").agg(F.min("_id").alias("_least")))
     roots = components(fingerprint_links(distinct.select("_fp"), radius))
     linked = distinct.join(roots, distinct["_fp"] == roots["_node"], "left").select("_fp", "_least", F.coalesce("_root", "_fp").alias("_root"))
-    group = linked.groupBy("_root").agg(F.min("_least").alias("_component"), F.count(F.lit(1)).alias("_n"))
-    of = linked.join(group, "_root").select("_fp", "_component")
-    return rows.join(of, "_fp").select(
-        F.col("_id").alias("doc_id"),
-        F.lower(F.lpad(F.hex("_fp"), 16, "0")).alias("fingerprint"),
-        F.col("_component").alias("component_id"),
-    )
+    group = linked.groupBy("_root").agg(F.min("_least").alias("_component"))
+    of = linked.join(group, "_root").select(F.col("_fp").alias("_f"), "_component")
+    return rows.join(of, F.col("_fp") == F.col("_f")).select(F.col("_id").alias("doc_id"), "_fp", F.col("_component").alias("component_id"))
+
 
+def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", families: int = 3, radius: int = 4, least: float = 0.8) -> DataFrame:
+    """``docs`` without the near copies of a document with a smaller id; columns unchanged.
 
-def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, radius: int = RADIUS, least: float = 0.8) -> DataFrame:
-    """One document of each group of near copies stays (smallest id); columns unchanged."""
+    At a similarity of 0.8 on five-word shingles the SimHash of those shingles differs in some ten
+    bits, too many for a search by radius. So groups are found by the SimHash of distinct words
+    (several families of hash functions), and a document goes only if its five-word
+    shingles have a Jaccard similarity of ``least`` with a smaller document's.
+    Rows with a null id stay.
+    """
     from laxfield.llm.near_verify import verified_drops
 
-    gone = verified_drops(docs, near_duplicate_groups(docs, id_col, text_col, width, SEED, radius), id_col, text_col, least)
+    slim = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text"))
+    fps = cut(slim.mapInArrow(_word_fingerprints(families, SEED), "_id long, _fps array<long>"))
+    gone = None
+    for k in range(families):
+        groups = groups_of(fps.select("_id", F.col("_fps")[k].alias("_fp")), radius)
+        drops = verified_drops(docs, groups, id_col, text_col, least)
+        gone = drops if gone is None else gone.unionByName(drops)
+    gone = cut(gone.distinct())
     return keep_or_drop(docs.withColumn("_id", F.col(id_col)), gone, ["_id"], "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
