@@ -100,7 +100,7 @@ def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     named = cut(block_names(docs, id_col, text_col, block_chars))
     order = F.struct(F.col("_id").isNull(), F.col("_id"), F.col("_row"))
     groups = named.groupBy("_blocks", "_name").agg(F.min(order).alias("_first"), F.count(F.lit(1)).alias("_n"))
-    groups = groups.filter("_n > 1")
+    groups = cut(groups.filter("_n > 1"))  # apart from the join, whose large partitions can then be split
     first = F.coalesce(F.col("_first._row"), F.col("_row"))
     return named.join(groups, ["_blocks", "_name"], "left").select(
         F.col("_id").alias("doc_id"),
