@@ -18,7 +18,8 @@ import numpy as np
 
 #: Assigned Latin characters; no control characters except tab to carriage return, no combining marks, and not the dotted capital I.
 _RARE = re.compile("[^\t-\r -~\x85\xa0-įı-ɏ]").search
-_UNEVEN = re.compile(r" (?=\s|\Z)").search
+#: White space other than single blanks and single line feeds between words.
+_UNEVEN = re.compile(r"[^\S \n]|\s\s|\A\s|\s\Z").search
 _PIECES = re.compile(r" ?[^\s]+|\s+(?!\S)|\s+").findall
 _LOWER_WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
@@ -53,15 +54,22 @@ class Encoder:
             return None
         if self.kind == "words":
             return text.lower().split()
-        if _UNEVEN(text) or text[:1].isspace():
-            return _PIECES(text)
-        first, *rest = text.split(" ")
-        return [first, *map(" ".__add__, rest)]
+        if _UNEVEN(text):
+            return list(map("\0".__add__, _PIECES(text)))
+        pieces = text.replace("\n", " \n").split(" ")
+        pieces[0] = "\0" + pieces[0]
+        return pieces
+
+    def _spelled(self, pieces: list[str]) -> list[str]:
+        """What a remembered piece stands for: one with a mark before it itself, one without a blank and itself."""
+        if self.kind == "words":
+            return pieces
+        return [p[1:] if p[0] == "\0" else p if p[0] == "\n" else " " + p for p in pieces]
 
     def _learn(self, new: list[str]) -> None:
         for at in range(0, len(new), 4096):
             part = new[at : at + 4096]
-            for piece, found in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False)):
+            for piece, found in zip(part, self.tokenizer.encode_batch_fast(self._spelled(part), add_special_tokens=False)):
                 self.known[piece] = array("I", found.ids).tobytes()
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
