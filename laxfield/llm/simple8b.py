@@ -39,6 +39,8 @@ BLOCK = 512
 COUNTS = (60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1)
 ESCAPE = 15
 _MASK60 = np.uint64((1 << 60) - 1)
+#: Selector by the number of ids that a word takes; none fits: an escape.
+_SELECTOR = np.array([COUNTS.index(c) if c in COUNTS else ESCAPE for c in range(61)])
 
 
 def encode(ids: np.ndarray, escapes: list[int] | None = None, block: int = BLOCK) -> tuple[np.ndarray, np.ndarray]:
@@ -48,35 +50,37 @@ def encode(ids: np.ndarray, escapes: list[int] | None = None, block: int = BLOCK
     if not n:
         return np.zeros(0, np.uint64), np.zeros(0, np.int64)
     escapes = [] if escapes is None else escapes
-    end = np.minimum((np.arange(n) // block + 1) * block, n)
-    here = np.arange(n)
-    top = int(ids.max())
-    take = np.ones(n, np.int64)
-    pick = np.full(n, COUNTS.index(1), np.int64)
-    for selector in range(len(COUNTS) - 2, -1, -1):  # ever more ids a word
-        count = COUNTS[selector]
-        if count > n:
-            continue
-        wide = 60 // count
-        fits = here + count <= end
-        if top >> wide:
-            over = np.r_[0, np.cumsum(ids >> np.uint64(wide) > 0)]
-            fits[: n - count + 1] &= over[count:] == over[: n - count + 1]
-        take[fits], pick[fits] = count, selector
-    big = ids > _MASK60
-    pick[big] = ESCAPE
-    take[big] = 1
-    starts = np.arange(0, n, block)
-    stop = np.minimum(starts + block, n)
-    at, words_in = starts.copy(), np.zeros(len(starts), np.int64)
-    live, seen = np.arange(len(starts)), []
+    blocks, row = -(-n // block), block + COUNTS[0]
+    widths = np.full((blocks, block), 255, np.uint8)
+    widths.reshape(-1)[:n] = np.frexp(ids.astype(np.float64))[1]  # of large values perhaps one too many, which is safe
+    ahead = np.full((blocks, row), 255, np.uint8)  # nothing fits beyond a block's end
+    ahead[:, :block] = widths
+    ahead = ahead.reshape(-1)
+    stop = np.minimum(np.arange(1, blocks + 1) * block, n) - np.arange(blocks) * block
+    at, words_in = np.zeros(blocks, np.int64), np.zeros(blocks, np.int64)
+    live, seen, picked = np.arange(blocks), [], []
+    few, many = np.arange(8), np.arange(COUNTS[0])
+    room = (60 // (few + 1)).astype(np.uint8)
+    long_counts = np.array([c for c in COUNTS if c > 8][::-1])
+    long_room = (60 // long_counts).astype(np.uint8)
     while len(live):  # one word of every block that isn't through
-        seen.append(at[live])
+        base = live * row + at[live]
+        widest = np.maximum.accumulate(ahead[base[:, None] + few], axis=1)
+        take = (widest <= room).sum(1)
+        full = np.flatnonzero(take == 8)
+        if len(full):
+            widest = np.maximum.accumulate(ahead[base[full][:, None] + many], axis=1)
+            longer = (widest[:, long_counts - 1] <= long_room).sum(1)
+            take[full] = np.r_[8, long_counts][longer]
+        seen.append(live * block + at[live])
+        picked.append(_SELECTOR[take])
         words_in[live] += 1
-        at[live] += take[at[live]]
+        at[live] += np.maximum(take, 1)
         live = live[at[live] < stop[live]]
-    first = np.sort(np.concatenate(seen))
-    chosen, words = pick[first], np.zeros(len(first), np.uint64)
+    first = np.concatenate(seen)
+    order = np.argsort(first)
+    first, chosen = first[order], np.concatenate(picked)[order]
+    words = np.zeros(len(first), np.uint64)
     for selector in np.unique(chosen):
         where = np.flatnonzero(chosen == selector)
         if selector == ESCAPE:
