@@ -103,32 +103,30 @@ def best_paths(nodes: DataFrame, top: int | None = 1, score: str | None = None)
     known = base.select(F.col("_node").alias("_k"))
     base = cut(base.join(known, F.col("_parent") == F.col("_k"), "left").select("_tree", "_node", F.col("_k").alias("_parent"), "_s"))
     n = base.count()
-    has = F.col("_parent").isNotNull()
-    reach = cut(base.select("_node", F.coalesce("_parent", "_node").alias("_up"), F.when(has, F.col("_s")).otherwise(0.0).alias("_sum"), has.cast("long").alias("_depth")))
-    roots = base.filter(~has).select(F.col("_node").alias("_r"), F.col("_s").alias("_rs"))
-    jumps, far = [], 1
-    while True:
-        open_ = reach.join(roots, F.col("_up") == F.col("_r"), "left_anti").limit(1).count()
-        if not open_ or far > n:
-            break
-        jumps.append(reach)
-        ahead = reach.select(F.col("_node").alias("_a"), F.col("_up").alias("_b"), F.col("_sum").alias("_c"), F.col("_depth").alias("_d"))
-        reach = cut(reach.join(ahead, F.col("_up") == F.col("_a")).select("_node", F.col("_b").alias("_up"), (F.col("_sum") + F.col("_c")).alias("_sum"), (F.col("_depth") + F.col("_d")).alias("_depth")))
+    roots = base.filter("_parent is null").select("_node", F.col("_node").alias("_up"), F.lit(0.0).alias("_sum"), F.lit(0).cast("long").alias("_depth"), F.lit(True).alias("_there"))
+    above = base.select(F.col("_node").alias("_k"), F.col("_parent").isNull().alias("_there"))
+    near = base.join(above, F.col("_parent") == F.col("_k")).select("_node", F.col("_parent").alias("_up"), F.col("_s").alias("_sum"), F.lit(1).cast("long").alias("_depth"), "_there")
+    jumps, far = [cut(near)], 1
+    done, open_ = cut(roots.unionByName(jumps[0].filter("_there"))), jumps[0].filter("not _there")
+    while far <= n and open_.limit(1).count():  # only nodes that haven't reached their root go on
+        ahead = done.unionByName(open_).select(F.col("_node").alias("_a"), F.col("_up").alias("_b"), F.col("_sum").alias("_c"), F.col("_depth").alias("_d"), F.col("_there").alias("_e"))
+        jumps.append(cut(open_.join(ahead, F.col("_up") == F.col("_a")).select("_node", F.col("_b").alias("_up"), (F.col("_sum") + F.col("_c")).alias("_sum"), (F.col("_depth") + F.col("_d")).alias("_depth"), F.col("_e").alias("_there"))))
+        done, open_ = done.unionByName(jumps[-1].filter("_there")), jumps[-1].filter("not _there")
         far *= 2
-    jumps.append(reach)
-    placed = reach.join(roots, F.col("_up") == F.col("_r")).select("_node", "_depth", ((F.col("_sum") + F.col("_rs")) / (F.col("_depth") + 1)).alias("_score"))
+    worths = base.filter("_parent is null").select(F.col("_node").alias("_r"), F.col("_s").alias("_rs"))
+    placed = done.join(worths, F.col("_up") == F.col("_r")).select(F.col("_node").alias("_p"), "_depth", ((F.col("_sum") + F.col("_rs")) / (F.col("_depth") + 1)).alias("_score"))
     parents = base.select(F.col("_parent").alias("_k")).filter("_k is not null").distinct()
-    leaves = base.join(parents, F.col("_node") == F.col("_k"), "left_anti").select("_tree", "_node").join(placed, "_node")
+    leaves = base.join(parents, F.col("_node") == F.col("_k"), "left_anti").select("_tree", "_node").join(placed, F.col("_node") == F.col("_p")).drop("_p")
     ranked = leaves.withColumn("_rank", F.row_number().over(Window.partitionBy("_tree").orderBy(F.desc("_score"), "_node")))
     if top is not None:
         ranked = ranked.filter(F.col("_rank") <= top)
     chosen = cut(ranked.select("_tree", F.col("_node").alias("_leaf"), "_rank", "_score", "_depth"))
-    path, step = chosen.select("_leaf", F.col("_leaf").alias("_node"), F.col("_depth").alias("_at")), 1
-    for jump in jumps:
-        hop = jump.filter(F.col("_depth") == step).select(F.col("_node").alias("_a"), F.col("_up").alias("_b"))
+    path = chosen.select("_leaf", F.col("_leaf").alias("_node"), F.col("_depth").alias("_at"))
+    for k in range(len(jumps) - 1, -1, -1):  # an ancestor's distance in binary, the largest step first
+        step = 1 << k
+        hop = jumps[k].filter(F.col("_depth") == step).select(F.col("_node").alias("_a"), F.col("_up").alias("_b"))
         more = path.join(hop, F.col("_node") == F.col("_a")).select("_leaf", F.col("_b").alias("_node"), (F.col("_at") - step).alias("_at"))
         path = cut(path.unionByName(more))
-        step *= 2
     heads = chosen.select("_tree", F.col("_leaf").alias("_l"), "_rank", "_score")
     return path.join(heads, F.col("_leaf") == F.col("_l")).drop("_l")
 
