@@ -29,7 +29,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from laxfield.llm.common import cut, keep_or_drop
@@ -179,15 +179,20 @@ def _shard_edges(radius: int):
     return run
 
 
-def fingerprint_links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
-    """Edges (_a, _b) between distinct fingerprints that keep the components of all links within ``radius``."""
+def fingerprint_links(distinct: DataFrame, radius: int = RADIUS, family: Column | None = None) -> DataFrame:
+    """Edges (_a, _b) between distinct fingerprints that keep the components of all links within ``radius``.
+
+    The bits are cut into two blocks more than ``radius``, so linked fingerprints agree on two of them.
+    Only fingerprints of the same ``family`` meet.
+    """
+    family = F.lit(0) if family is None else family
     blocks = radius + 2
     ends = [64 * k // blocks for k in range(blocks + 1)]
     part = [F.shiftrightunsigned("_fp", a).bitwiseAND(F.lit((1 << (b - a)) - 1)) for a, b in zip(ends, ends[1:])]
     shards = []
     for n, (j, k) in enumerate(combinations(range(blocks), 2)):
         bits = F.shiftleft(part[j], ends[k + 1] - ends[k]).bitwiseOR(part[k])
-        shards.append(F.struct(F.lit(n).alias("_pair"), bits.alias("_bits")))
+        shards.append(F.struct((family * 1000 + F.lit(n)).alias("_pair"), bits.alias("_bits")))
     rows = distinct.select("_fp", F.explode(F.array(*shards)).alias("_s")).select("_fp", "_s._pair", "_s._bits")
     return rows.repartition("_pair", "_bits").mapInArrow(_shard_edges(radius), "_a long, _b long")
 
@@ -268,10 +273,12 @@ def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
 
     slim = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text"))
     fps = cut(slim.mapInArrow(_word_fingerprints(families, SEED), "_id long, _fps array<long>"))
-    gone = None
-    for k in range(families):
-        groups = groups_of(fps.select("_id", F.col("_fps")[k].alias("_fp")), radius)
-        drops = verified_drops(docs, groups, id_col, text_col, least)
-        gone = drops if gone is None else gone.unionByName(drops)
-    gone = cut(gone.distinct())
+    each = fps.select("_id", F.posexplode("_fps").alias("_family", "_fp"))
+    distinct = cut(each.groupBy("_family", "_fp").agg(F.count(F.lit(1)).alias("_n")))
+    edges = cut(fingerprint_links(distinct, radius, F.col("_family")).distinct())
+    heads = edges.select(F.col("_b").alias("_fp"), F.col("_b").alias("_group"))
+    alike = distinct.filter("_n > 1").select("_fp", F.col("_fp").alias("_group"))
+    member = cut(edges.toDF("_fp", "_group").unionByName(heads).unionByName(alike).distinct())
+    near = cut(each.select("_id", "_fp").join(member, "_fp").select("_id", "_group").distinct())
+    gone = verified_drops(docs, near, id_col, text_col, least)
     return keep_or_drop(docs.withColumn("_id", F.col(id_col)), gone, ["_id"], "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
