@@ -31,19 +31,28 @@ def entropy_of_counts(counts: DataFrame) -> DataFrame:
     return h.select("source", "attr", F.greatest(F.lit(0.0), F.log2("n") - F.col("s") / F.col("n")).alias("h"))
 
 
+def _timed(events: DataFrame, late: str) -> DataFrame:
+    """Event time as an instant (tables may have it without a zone), with its watermark."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late)
+
+
+def _plain(c: str) -> F.Column:
+    return F.col(c).cast("timestamp_ntz").alias(c.split(".")[1])
+
+
 def windowed(events: DataFrame, length: str, slide: str | None = None, late: str = "1 hour") -> DataFrame:
     """Counts and sums of the event types of each window; batch and stream alike."""
     w = F.window("ts", length, slide) if slide else F.window("ts", length)
-    return events.withWatermark("ts", late).groupBy(w.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.sum("value").alias("total")).select("w.start", "w.end", "event_type", "n", F.round("total", 4).alias("total"))
+    return _timed(events, late).groupBy(w.alias("w"), "event_type").agg(F.count(F.lit(1)).alias("n"), F.sum("value").alias("total")).select(_plain("w.start"), _plain("w.end"), "event_type", "n", F.round("total", 4).alias("total"))
 
 
 def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -> DataFrame:
     w = F.session_window("ts", gap)
-    return events.withWatermark("ts", late).groupBy(w.alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n")).select("user_id", "w.start", "w.end", "n")
+    return _timed(events, late).groupBy(w.alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n")).select("user_id", _plain("w.start"), _plain("w.end"), "n")
 
 
 def distinct_events(events: DataFrame, late: str = "1 hour") -> DataFrame:
-    return events.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
+    return _timed(events, late).dropDuplicatesWithinWatermark(["event_id"])
 
 
 def user_kinds(events: DataFrame, least: int = 3) -> DataFrame:

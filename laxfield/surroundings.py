@@ -158,20 +158,17 @@ _W = "count(*) AS n, round(sum(value), 4) AS total"
 
 @query(f"SELECT time_bucket(INTERVAL 1 HOUR, ts) AS start, time_bucket(INTERVAL 1 HOUR, ts) + INTERVAL 1 HOUR AS \"end\", event_type, {_W} FROM events GROUP BY ALL")
 def events_tumbling(spark, d):
-    return _plain(windowed(load(spark, d, "events"), "1 hour"))
+    return windowed(load(spark, d, "events"), "1 hour")
 
 
 @query(f"WITH e AS (SELECT *, unnest([0, 1]) AS back FROM events), s AS (SELECT *, time_bucket(INTERVAL 30 MINUTE, ts) - back * INTERVAL 30 MINUTE AS start FROM e) SELECT start, start + INTERVAL 1 HOUR AS \"end\", event_type, {_W} FROM s GROUP BY ALL")
 def events_sliding(spark, d):
-    return _plain(windowed(load(spark, d, "events"), "1 hour", "30 minutes"))
+    return windowed(load(spark, d, "events"), "1 hour", "30 minutes")
 
 
 @query("""WITH e AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER w + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
 s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts RANGE UNBOUNDED PRECEDING) AS k FROM e)
 SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS "end", count(*) AS n FROM s GROUP BY user_id, k""")
 def events_session(spark, d):
-    return _plain(sessions(load(spark, d, "events")))
+    return sessions(load(spark, d, "events"))
 
-
-def _plain(df):
-    return df
