@@ -3,7 +3,7 @@ import re
 
 import pytest
 
-from laxfield.llm import simhash
+from laxfield.llm import near_verify, simhash
 
 
 def sets(t):
@@ -36,6 +36,22 @@ def test_near_stage_drops_copies_and_keeps_the_rest(spark):
     assert simhash.drop_near_duplicates(df.limit(0)).count() == 0
 
 
+def test_copies_behind_a_shared_passage(spark):
+    """A smaller document that shares a long passage with both, though less than 0.8, doesn't hide a pair."""
+    rows, near = [], []
+    for t in range(40):
+        word = iter(f"t{t}w{n}" for n in range(1000))
+        passage, own, other = ([next(word) for _ in range(n)] for n in (180, 24, 30))
+        rows += [(10 * t, " ".join(passage + other)), (10 * t + 1, " ".join(passage + own)), (10 * t + 2, " ".join(passage + own[:-4]))]
+        near += [(10 * t, 2 * t), (10 * t + 1, 2 * t + 1), (10 * t + 2, 2 * t + 1)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    gone = near_verify.verified_drops(docs, spark.createDataFrame(near, "_id long, _group long"), "doc_id", "text", 0.8)
+    text = dict(rows)
+    alike = lambda a, b: len(sets(text[a]) & sets(text[b])) / len(sets(text[a]) | sets(text[b]))
+    assert alike(0, 1) < 0.8 and alike(0, 2) < 0.8 <= alike(1, 2)
+    assert sorted(r._id for r in gone.collect()) == [10 * t + 2 for t in range(40)]
+
+
 def test_whole_pipeline(spark, sf):
     pipeline = pytest.importorskip("corpus_pipeline")
     docs = spark.read.parquet(f"{sf}/documents.parquet")
