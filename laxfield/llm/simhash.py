@@ -260,7 +260,7 @@ def groups_of(rows: DataFrame, radius: int) -> DataFrame:
     return rows.join(of, F.col("_fp") == F.col("_f")).select(F.col("_id").alias("doc_id"), "_fp", F.col("_component").alias("component_id"))
 
 
-def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", families: int = 3, radius: int = 4, least: float = 0.8) -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", families: int = 4, radius: int = 4, least: float = 0.8) -> DataFrame:
     """``docs`` without the near copies of a document with a smaller id; columns unchanged.
 
     At a similarity of 0.8 on five-word shingles the SimHash of those shingles differs in some ten
