@@ -26,7 +26,6 @@ from __future__ import annotations
 from itertools import combinations, islice
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
@@ -158,18 +157,20 @@ def _local_components(n: int, links) -> np.ndarray:
 
 def _shard_edges(radius: int):
     def run(batches):
-        frames = [b.to_pandas() for b in batches if b.num_rows]
-        if not frames:
+        parts = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches if b.num_rows]
+        if not parts:
             return
-        rows = pd.concat(frames, ignore_index=True)
-        shard = rows.groupby(["_pair", "_bits"], sort=True).ngroup().to_numpy()
-        size = np.bincount(shard)
-        many = size[shard] > 1  # a shard of one has no links
-        shard, fp = shard[many], rows["_fp"].to_numpy()[many]
+        fp, shard = (np.concatenate(x) for x in zip(*parts))
+        parts.clear()
+        order = np.argsort(shard)
+        fp, shard = fp[order], shard[order]
+        same = shard[1:] == shard[:-1]
+        many = np.r_[False, same] | np.r_[same, False]  # a shard of one has no links
+        fp, shard = fp[many].view(np.uint64), shard[many]
         if not len(fp):
             return
         order = np.lexsort((fp, shard))
-        shard, fp = shard[order], fp[order].view(np.uint64)
+        fp, shard = fp[order], shard[order]
         up = _local_components(len(fp), BKForest(shard, fp).links(radius))
         signed = fp.view(np.int64)
         own = up != np.arange(len(fp))
@@ -182,19 +183,19 @@ def _shard_edges(radius: int):
 def fingerprint_links(distinct: DataFrame, radius: int = RADIUS, family: Column | None = None) -> DataFrame:
     """Edges (_a, _b) between distinct fingerprints that keep the components of all links within ``radius``.
 
-    The bits are cut into two blocks more than ``radius``, so linked fingerprints agree on two of them.
+    The bits are cut into two blocks more than ``radius`` (three at least), so linked fingerprints agree on two of them.
     Only fingerprints of the same ``family`` meet.
     """
     family = F.lit(0) if family is None else family
-    blocks = radius + 2
+    blocks = max(3, radius + 2)
     ends = [64 * k // blocks for k in range(blocks + 1)]
     part = [F.shiftrightunsigned("_fp", a).bitwiseAND(F.lit((1 << (b - a)) - 1)) for a, b in zip(ends, ends[1:])]
-    shards = []
+    shards = []  # one integer a shard: the two blocks in the lower 44 bits (of three blocks or more), family and pair above
     for n, (j, k) in enumerate(combinations(range(blocks), 2)):
         bits = F.shiftleft(part[j], ends[k + 1] - ends[k]).bitwiseOR(part[k])
-        shards.append(F.struct((family * 1000 + F.lit(n)).alias("_pair"), bits.alias("_bits")))
-    rows = distinct.select("_fp", F.explode(F.array(*shards)).alias("_s")).select("_fp", "_s._pair", "_s._bits")
-    return rows.repartition("_pair", "_bits").mapInArrow(_shard_edges(radius), "_a long, _b long")
+        shards.append(F.shiftleft((family * 1000 + F.lit(n)).cast("long"), 44).bitwiseOR(bits))
+    rows = distinct.select("_fp", F.explode(F.array(*shards)).alias("_shard"))
+    return rows.repartition("_shard").mapInArrow(_shard_edges(radius), "_a long, _b long")
 
 
 def components(edges: DataFrame, most: int = 60) -> DataFrame:
