@@ -24,7 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from laxfield.llm.tokens import encoder
+from laxfield.llm.tokens import KEEP, encoder
 
 WINDOW, END_ID = 4096, 2
 
@@ -53,7 +53,7 @@ class SquaresPacker:
         w, cut = self.window, len(ids) - len(ids) % self.window
         for start in range(0, cut, w):
             yield [(doc, start, ids[start : start + w])]
-        rest = ids[cut:]
+        rest = ids[cut:].copy() if cut else ids  # an open window holds no full ones
         if not len(rest):
             return
         level = self.choose(len(rest))
@@ -97,11 +97,11 @@ class SquaresPacker:
                 yield window
 
 
-def _pack(path: str, end_id: int, window: int, with_ids: bool):
+def _pack(path: str, end_id: int, window: int, with_ids: bool, keep: int):
     def run(batches):
         task = TaskContext.get()
         sequence = (task.partitionId() if task else 0) << 33
-        packer, enc = SquaresPacker(window), encoder(path)
+        packer, enc = SquaresPacker(window), encoder(path, keep)
 
         def rows(windows):
             nonlocal sequence
@@ -138,11 +138,11 @@ def _pack(path: str, end_id: int, window: int, with_ids: bool):
     return run
 
 
-def pack(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", end_id: int = END_ID, window: int = WINDOW, with_ids: bool = False) -> DataFrame:
-    """One row a piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset (and ids)."""
+def pack(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str = "text", end_id: int = END_ID, window: int = WINDOW, with_ids: bool = False, keep: int = KEEP) -> DataFrame:
+    """One row a piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset (and ids). ``keep``: pieces that each worker's encoder remembers."""
     slim = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text"))
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + ", ids array<long>" * with_ids
-    return slim.mapInArrow(_pack(tokenizer, end_id, window, with_ids), schema)
+    return slim.mapInArrow(_pack(tokenizer, end_id, window, with_ids, keep), schema)
 
 
 def padding(pieces: DataFrame, window: int = WINDOW) -> DataFrame:

@@ -24,10 +24,14 @@ _PIECES = re.compile(r" ?[^\s]+|\s+(?!\S)|\s+").findall
 _LOWER_WORDS = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
 
+#: Pieces that an encoder remembers, some 150 bytes each. Fewer cost time, never ids.
+KEEP = 1_000_000
+
+
 class Encoder:
     """Ids as little-endian unsigned 32-bit bytes. ``keep`` bounds the remembered pieces."""
 
-    def __init__(self, path: str, keep: int = 1_000_000):
+    def __init__(self, path: str, keep: int = KEEP):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -91,11 +95,11 @@ class Encoder:
         return out
 
 
-_encoders: dict[str, Encoder] = {}
+_encoders: dict[tuple[str, int], Encoder] = {}
 
 
-def encoder(path: str) -> Encoder:
-    """One encoder for each file and worker process."""
-    if path not in _encoders:
-        _encoders[path] = Encoder(path)
-    return _encoders[path]
+def encoder(path: str, keep: int = KEEP) -> Encoder:
+    """One encoder for each file, bound and worker process."""
+    if (path, keep) not in _encoders:
+        _encoders[path, keep] = Encoder(path, keep)
+    return _encoders[path, keep]
