@@ -65,3 +65,26 @@ def test_whole_pipeline(spark, sf):
     for bench in spark.read.parquet(f"{sf}/benchmark.parquet").collect():
         s = sets(bench.text)
         assert not [i for i in ids if len(s & sets(texts[i])) >= 0.8 * len(s)]
+
+
+def drops_by_brute_force(text):
+    s = {i: sets(t) for i, t in text.items()}
+    return sorted(i for i in s if any(o < i and len(s[i] & s[o]) >= 0.8 * len(s[i] | s[o]) for o in s))
+
+
+def test_versions_of_one_text_against_brute_force(spark):
+    """Many versions below 0.8 hold the same minima as the true originals of the copies among them."""
+    rng = random.Random(3)
+    base, text, edit = [f"w{k}" for k in range(300)], {}, {}
+    for k in range(150):
+        at = rng.sample(range(60), 12)  # versions are all alike in four fifths of the text
+        edit[k] = [f"v{k}n{n}" if n in at else w for n, w in enumerate(base)]
+        text[k] = " ".join(edit[k])
+        copy = list(edit[k])
+        copy[rng.randrange(300)] = "changed"
+        text[1000 + k] = " ".join(copy)
+    docs = spark.createDataFrame(list(text.items()), "doc_id long, text string")
+    near = docs.selectExpr("doc_id as _id", "1L as _group")
+    got = sorted(r._id for r in near_verify.verified_drops(docs, near, "doc_id", "text", 0.8).distinct().collect())
+    want = drops_by_brute_force(text)
+    assert got == want and 150 <= len(want) < 300
