@@ -31,6 +31,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from laxfield.llm import shingles as S
 from laxfield.llm.common import cut, keep_or_drop
 
 SEED, SHINGLE, RADIUS = 42, 3, 2
@@ -231,9 +232,8 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
 def _word_fingerprints(families: int, seed: int):
     """SimHashes over the distinct words of a text, one for each family of hash functions."""
 
-    def one(text: str | None) -> list[int]:
-        words = {*(text or "").encode("utf-8", "surrogatepass").lower().split()}
-        base = np.array([xxhash.xxh64_intdigest(w, seed) for w in words], np.uint64)
+    def one(words: list[str]) -> list[int]:
+        base = np.array([xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass"), seed) for w in {*words}], np.uint64)
         out = []
         for k in range(families):
             h = base + np.uint64(0x9E3779B97F4A7C15 * k % 2**64)  # splitmix finish
@@ -273,7 +273,8 @@ def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
     from laxfield.llm.near_verify import verified_drops
 
     slim = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text"))
-    fps = cut(slim.mapInArrow(_word_fingerprints(families, SEED), "_id long, _fps array<long>"))
+    words = S.with_words(slim, "_text").select("_id", "_words")  # the words that the verification sees
+    fps = cut(words.mapInArrow(_word_fingerprints(families, SEED), "_id long, _fps array<long>"))
     each = fps.select("_id", F.posexplode("_fps").alias("_family", "_fp"))
     distinct = cut(each.groupBy("_family", "_fp").agg(F.count(F.lit(1)).alias("_n")))
     edges = cut(fingerprint_links(distinct, radius, F.col("_family")).distinct())

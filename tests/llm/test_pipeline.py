@@ -88,3 +88,20 @@ def test_versions_of_one_text_against_brute_force(spark):
     got = sorted(r._id for r in near_verify.verified_drops(docs, near, "doc_id", "text", 0.8).distinct().collect())
     want = drops_by_brute_force(text)
     assert got == want and 150 <= len(want) < 300
+
+
+def test_copies_by_punctuation_and_case(spark):
+    """Fingerprints are those of the words that the verification compares: such copies are in one group."""
+    rng = random.Random(8)
+    text = {}
+    for k in range(40):
+        w = [f"é{rng.randrange(3000)}ß" for _ in range(rng.choice([40, 200]))]
+        text[k] = " ".join(x + rng.choice(["", ",", ".", "!"]) for x in w)
+        text[100 + k] = " ".join(w)
+        text[200 + k] = " ".join(x.replace("é", "É") for x in w)
+    docs = spark.createDataFrame(list(text.items()), "doc_id long, text string")
+    words = simhash.S.with_words(docs.selectExpr("doc_id as _id", "text as _text"), "_text").select("_id", "_words")
+    fps = {r._id: tuple(r._fps) for r in words.mapInArrow(simhash._word_fingerprints(4, 42), "_id long, _fps array<long>").collect()}
+    assert all(fps[k] == fps[100 + k] == fps[200 + k] for k in range(40))
+    kept = {r.doc_id for r in simhash.drop_near_duplicates(docs).collect()}
+    assert sorted(set(text) - kept) == drops_by_brute_force(text)
