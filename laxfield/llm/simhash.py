@@ -266,8 +266,9 @@ def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
 
     At a similarity of 0.8 on five-word shingles the SimHash of those shingles differs in some ten
     bits, too many for a search by radius. So groups are found by the SimHash of distinct words
-    (several families of hash functions), and a document goes only if its five-word
-    shingles have a Jaccard similarity of ``least`` with a smaller document's.
+    (several families of hash functions), which settles most copies. A document goes if, and only if, its
+    five-word shingles have a Jaccard similarity of ``least`` with a smaller document's, kept or not:
+    the last search is an exact one over all documents, whatever their fingerprints.
     Rows with a null id stay.
     """
     from laxfield.llm.near_verify import verified_drops

@@ -105,3 +105,20 @@ def test_copies_by_punctuation_and_case(spark):
     assert all(fps[k] == fps[100 + k] == fps[200 + k] for k in range(40))
     kept = {r.doc_id for r in simhash.drop_near_duplicates(docs).collect()}
     assert sorted(set(text) - kept) == drops_by_brute_force(text)
+
+
+def test_copies_by_kind_of_edit_against_brute_force(spark):
+    """Added and removed passages move word fingerprints beyond the radius; the stage still loses no pair."""
+    rng = random.Random(13)
+    text = {}
+    for k in range(40):
+        n = rng.choice([5, 30, 120, 400])
+        w = [f"w{rng.randrange(3000)}" for _ in range(n)]
+        text[k] = " ".join(w)
+        text[100 + k] = " ".join(w + [f"n{rng.randrange(3000)}" for _ in range(n // 5)])
+        text[200 + k] = " ".join(w[: n * 9 // 10])
+        text[300 + k] = " ".join(w[n // 10 :])
+    text[400], text[401], text[402] = "", "!?", "w1 w2"
+    docs = spark.createDataFrame(list(text.items()), "doc_id long, text string")
+    kept = {r.doc_id for r in simhash.drop_near_duplicates(docs).collect()}
+    assert sorted(set(text) - kept) == drops_by_brute_force(text)
