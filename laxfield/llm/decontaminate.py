@@ -60,8 +60,8 @@ def sketches(shingles: DataFrame, containment: float) -> DataFrame:
     return ranked.join(size.select("_item", k.alias("_k")), "_item").filter("_rank <= _k").select("_item", "_width", "_h")
 
 
-def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", width: int = WIDTH, containment: float = CONTAINMENT) -> DataFrame:
-    """doc_id, item_id, item_shingles, shared, containment of each pair at or above ``containment``."""
+def _hits(docs: DataFrame, items: DataFrame, id_col: str, text_col: str, item_col: str = "item_id", item_text: str = "text", width: int = WIDTH, containment: float = CONTAINMENT) -> DataFrame:
+    """_d, _copy (a hash of the text), _item, _m, _n: the pairs at or above ``containment``, row by row."""
     grams = cut(item_shingles(items, item_col, item_text, width))
     widths = sorted(r[0] for r in grams.select("_width").distinct().collect())
     slim = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
@@ -92,14 +92,22 @@ def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text
         .agg(F.count(F.lit(1)).alias("_n"))
     )
     pairs = shared.withColumnRenamed("_id", "_d").join(found.withColumnRenamed("_id", "_e"), (F.col("_d").eqNullSafe(F.col("_e"))) & (shared["_copy"] == found["_copy"]) & (shared["_item"] == found["_item"]), "left_semi")
-    out = pairs.join(_small(size), "_item").filter(F.col("_n") >= F.lit(containment) * F.col("_m") - 1e-9)
+    return pairs.join(_small(size), "_item").filter(F.col("_n") >= F.lit(containment) * F.col("_m") - 1e-9)
+
+
+def contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", **kw) -> DataFrame:
+    """doc_id, item_id, item_shingles, shared, containment of each pair at or above ``containment``."""
+    out = _hits(docs, items, id_col, text_col, **kw)
     return out.groupBy(F.col("_d").alias("doc_id"), F.col("_item").alias("item_id"), F.col("_m").alias("item_shingles")).agg(F.max("_n").alias("shared")).select(
         "doc_id", "item_id", "item_shingles", "shared", F.round(F.col("shared") / F.col("item_shingles"), 6).alias("containment")
     )
 
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", **kw) -> DataFrame:
-    """``docs`` without the documents that hold a test item; columns unchanged."""
-    gone = cut(contaminated(docs, items, id_col, text_col, **kw).select(F.col("doc_id").alias("_id")).distinct())
-    kept = keep_or_drop(docs.withColumn("_id", F.col(id_col)), gone, ["_id"], "left_anti")
-    return kept.select(*[F.col(f"`{c}`") for c in docs.columns])
+    """``docs`` without the rows whose own text holds a test item; columns unchanged.
+
+    A row goes by its id and text, so clean rows of the same id, or likewise without one, stay.
+    """
+    gone = cut(_hits(docs, items, id_col, text_col, **kw).select(F.col("_d").alias("_id"), "_copy").distinct())
+    marked = docs.withColumn("_id", F.col(id_col)).withColumn("_copy", F.xxhash64(F.col(text_col)))
+    return keep_or_drop(marked, gone, ["_id", "_copy"], "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])

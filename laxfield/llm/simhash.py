@@ -269,11 +269,21 @@ def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
     (several families of hash functions), which settles most copies. A document goes if, and only if, its
     five-word shingles have a Jaccard similarity of ``least`` with a smaller document's, kept or not:
     the last search is an exact one over all documents, whatever their fingerprints.
-    Rows with a null id stay.
+    Rows with a null id stay. Rows that repeat an id are judged each on its own text, ordered by its hash.
     """
     from laxfield.llm.near_verify import verified_drops
 
-    slim = docs.filter(F.col(id_col).isNotNull()).select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text"))
+    text = F.col(text_col).cast("string")
+    marked = docs.withColumn("_row", F.col(id_col).cast("long")).withColumn("_copy", F.xxhash64(text))
+    slim = marked.filter("_row IS NOT NULL").select("_row", "_copy", text.alias("_text"))
+    keys, names = ["_row"], None
+    if not slim.select("_row", "_copy").distinct().groupBy("_row").count().filter("count > 1").isEmpty():
+        keys = ["_row", "_copy"]  # ids repeat: number the rows in order of id and text
+        names = cut(slim.select(keys).distinct().orderBy(keys).withColumn("_id", F.nullif(F.monotonically_increasing_id(), F.lit(-1))))  # nullable: checkpoints of later unions fail over a column that isn't
+        slim = slim.join(names, keys)
+    else:
+        slim = slim.withColumn("_id", F.col("_row"))
+    slim = slim.select("_id", "_text")
     words = S.with_words(slim, "_text").select("_id", "_words")  # the words that the verification sees
     fps = cut(words.mapInArrow(_word_fingerprints(families, SEED), "_id long, _fps array<long>"))
     each = fps.select("_id", F.posexplode("_fps").alias("_family", "_fp"))
@@ -283,5 +293,6 @@ def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
     alike = distinct.filter("_n > 1").select("_fp", F.col("_fp").alias("_group"))
     member = cut(edges.toDF("_fp", "_group").unionByName(heads).unionByName(alike).distinct())
     near = cut(each.select("_id", "_fp").join(member, "_fp").select("_id", "_group").distinct())
-    gone = verified_drops(docs, near, id_col, text_col, least)
-    return keep_or_drop(docs.withColumn("_id", F.col(id_col)), gone, ["_id"], "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    gone = verified_drops(slim, near, "_id", "_text", least).distinct()
+    gone = cut(gone.join(names, "_id").select(keys) if names is not None else gone.withColumnRenamed("_id", "_row"))
+    return keep_or_drop(marked, gone, keys, "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])

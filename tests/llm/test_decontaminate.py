@@ -46,3 +46,13 @@ def test_odd_rows(spark):
     assert left.columns == wide.columns and sorted(r.doc_id for r in left.collect()) == [1, 2, 5, 7]
     assert X.contaminated(df.limit(0), it).count() == 0 and X.contaminated(df, it.limit(0)).count() == 0
     assert X.drop_contaminated(df, it.limit(0)).count() == len(docs)
+
+
+def test_clean_rows_of_a_repeated_or_null_id_stay(spark):
+    item = " ".join(f"i{k}" for k in range(20))
+    rows = [(None, f"so {item} it"), (None, "a clean text without an id"), (None, None), (7, item), (7, "a clean text of the same id"), (8, "other")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    items = spark.createDataFrame([(1, item)], "item_id long, text string")
+    kept = X.drop_contaminated(docs, items)
+    assert kept.columns == docs.columns
+    assert {tuple(r) for r in kept.collect()} == {rows[1], rows[2], rows[4], rows[5]}

@@ -122,3 +122,10 @@ def test_copies_by_kind_of_edit_against_brute_force(spark):
     docs = spark.createDataFrame(list(text.items()), "doc_id long, text string")
     kept = {r.doc_id for r in simhash.drop_near_duplicates(docs).collect()}
     assert sorted(set(text) - kept) == drops_by_brute_force(text)
+
+
+def test_near_stage_keeps_other_texts_of_a_repeated_id(spark):
+    text = " ".join(f"w{k}" for k in range(200))
+    rows = [(1, text), (2, text + " more"), (2, "a text of its own under a repeated id"), (None, text)]
+    kept = simhash.drop_near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {tuple(r) for r in kept} == {rows[0], rows[2], rows[3]}
