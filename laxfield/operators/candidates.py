@@ -8,6 +8,9 @@ from pyspark.sql import Window
 
 from laxfield.sources.catalogs import DATES
 
+#: Least cosine of a twin candidate.
+MIN_SCORE = 0.3
+
 
 def attributes(terms: DataFrame) -> DataFrame:
     return terms.select("source", "attr").distinct().withColumn("kind", F.when(F.col("attr").isin(*DATES), "date").otherwise("text"))
@@ -41,9 +44,12 @@ def link_candidates(terms: DataFrame, rule: str = "same_kind", scope: str = "cro
     return both.select(F.row_number().over(order).alias("link_id"), "want_source", "want_attr", "have_source", "have_attr")
 
 
-def tfidf(terms: DataFrame, attrs: list[str] | None = None, tf: str = "raw") -> DataFrame:
-    """(source, entity_id, term, df, w): each entity as one bag over its attributes, w = tf * ln(N / df)."""
-    use = terms.filter(F.col("attr").isin(attrs)) if attrs else terms
+def tfidf(terms: DataFrame, attrs: DataFrame | None = None, tf: str = "raw") -> DataFrame:
+    """(source, entity_id, term, df, w): each entity as one bag over its attributes, w = tf * ln(N / df).
+
+    ``attrs``: (source, attr) rows of a schema, such as the representative ones; other attributes stay out of the bag.
+    """
+    use = terms if attrs is None else terms.join(F.broadcast(attrs.select("source", "attr")), ["source", "attr"], "left_semi")
     bag = use.groupBy("source", "entity_id", "term").agg(F.sum("tf").alias("tf"))
     n = terms.select("source", "entity_id").distinct().agg(F.count(F.lit(1)).cast("double").alias("n_all"))
     df = bag.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
@@ -57,26 +63,37 @@ def sample_ids(weights: DataFrame, source: str, n: int, salt: str = "") -> DataF
     return ids.orderBy(F.md5(F.concat(F.col("entity_id"), F.lit(salt)).cast("binary")), "entity_id").limit(n)
 
 
-def cosine_pairs(weights: DataFrame, left: str, right: str, sample: int | None = 1000, max_df: int = 500, per_left: int = 20) -> DataFrame:
-    """(l_id, r_id, score): TF-IDF cosine of each left entity with the ``per_left`` right ones that look best.
+def cosine_pairs(weights: DataFrame, left: str, right: str, sample: int | None = 1000, min_score: float = MIN_SCORE) -> DataFrame:
+    """(l_id, r_id, score): all pairs of a sampled left entity and a right one whose TF-IDF cosine is ``min_score`` or more.
 
-    Pairs meet over terms held by at most ``max_df`` entities, so this work is bounded by
-    max_df for each term of a left entity; what they share there picks the best, whose
-    cosine is then taken over all their terms.
+    Nothing is capped. The terms of a left entity are put in order, the most frequent first; as long as the weights so
+    far have a norm below ``min_score`` of the whole, they can't bring about the score without
+    one of the others, so pairs meet over those others alone. Raising ``min_score`` shortens what has to meet.
+    The cosine of the pairs that met is then taken over all their terms.
     """
     norms = weights.groupBy("source", "entity_id").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
-    l = weights.filter(F.col("source") == left).select(F.col("entity_id").alias("l_id"), "term", F.col("w").alias("lw"), "df")
+    ln = norms.filter((F.col("source") == left) & (F.col("norm") > 0)).select(F.col("entity_id").alias("l_id"), F.col("norm").alias("ln"))
+    rn = norms.filter((F.col("source") == right) & (F.col("norm") > 0)).select(F.col("entity_id").alias("r_id"), F.col("norm").alias("rn"))
+    l = weights.filter((F.col("source") == left) & (F.col("w") > 0)).select(F.col("entity_id").alias("l_id"), "term", F.col("w").alias("lw"), "df")
     if sample is not None:
         l = l.join(F.broadcast(sample_ids(weights, left, sample).withColumnRenamed("entity_id", "l_id")), "l_id", "left_semi")
-    r = weights.filter(F.col("source") == right).select(F.col("entity_id").alias("r_id"), "term", F.col("w").alias("rw"), F.col("df").alias("rdf"))
-    rn = norms.filter((F.col("source") == right) & (F.col("norm") > 0)).select(F.col("entity_id").alias("r_id"), F.col("norm").alias("rn"))
-    met = l.filter(F.col("df") <= max_df).join(r.filter(F.col("rdf") <= max_df), "term").groupBy("l_id", "r_id").agg(F.sum(F.col("lw") * F.col("rw")).alias("part")).join(rn, "r_id")
-    look = Window.partitionBy("l_id").orderBy(F.desc(F.round(F.col("part") / F.col("rn"), 9)), "r_id")
-    best = met.withColumn("k", F.row_number().over(look)).filter(F.col("k") <= per_left).select("l_id", "r_id")
-    dot = best.join(l.drop("df"), "l_id").join(r.drop("rdf"), ["r_id", "term"]).groupBy("l_id", "r_id").agg(F.sum(F.col("lw") * F.col("rw")).alias("dot"))
-    ln = norms.filter(F.col("source") == left).select(F.col("entity_id").alias("l_id"), F.col("norm").alias("ln"))
+    r = weights.filter((F.col("source") == right) & (F.col("w") > 0)).select(F.col("entity_id").alias("r_id"), "term", F.col("w").alias("rw"))
+    common_first = Window.partitionBy("l_id").orderBy(F.desc("df"), "term").rowsBetween(Window.unboundedPreceding, 0)
+    reached = l.withColumn("so_far", F.sum(F.col("lw") * F.col("lw")).over(common_first)).join(ln, "l_id")
+    probes = reached.filter(F.col("so_far") >= F.lit(min_score**2 - 1e-9) * F.col("ln") * F.col("ln")).select("l_id", "term")
+    met = r.select("r_id", "term").join(probes, "term").select("l_id", "r_id").distinct()
+    dot = met.join(l.drop("df"), "l_id").join(r, ["r_id", "term"]).groupBy("l_id", "r_id").agg(F.sum(F.col("lw") * F.col("rw")).alias("dot"))
     score = F.round(F.col("dot") / (F.col("ln") * F.col("rn")), 9)
-    return dot.join(ln, "l_id").join(rn, "r_id").select("l_id", "r_id", score.alias("score"))
+    return dot.join(ln, "l_id").join(rn, "r_id").select("l_id", "r_id", score.alias("score")).filter(F.col("score") >= min_score)
+
+
+def brute_cosine_pairs(weights: DataFrame, left: str, right: str) -> DataFrame:
+    """(l_id, r_id, score) of every left and right entity: the unpruned baseline, for small tables."""
+    norms = weights.groupBy("source", "entity_id").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm")).filter("norm > 0")
+    l, r = (norms.filter(F.col("source") == s).select(F.col("entity_id").alias(f"{k}_id"), F.col("norm").alias(f"{k}n")) for s, k in ((left, "l"), (right, "r")))
+    lw, rw = (weights.filter(F.col("source") == s).select(F.col("entity_id").alias(f"{k}_id"), "term", F.col("w").alias(f"{k}w")) for s, k in ((left, "l"), (right, "r")))
+    dot = l.crossJoin(r).join(lw, "l_id").join(rw, ["r_id", "term"]).groupBy("l_id", "r_id", "ln", "rn").agg(F.sum(F.col("lw") * F.col("rw")).alias("dot"))
+    return dot.select("l_id", "r_id", F.round(F.col("dot") / (F.col("ln") * F.col("rn")), 9).alias("score"))
 
 
 def random_pairs(weights: DataFrame, left: str, right: str, n: int, salt: str = "r") -> DataFrame:
@@ -89,25 +106,32 @@ def random_pairs(weights: DataFrame, left: str, right: str, n: int, salt: str =
     return sides[0].join(sides[1], "rn").select("l_id", "r_id")
 
 
-def twin_candidates(weights: DataFrame, left: str, right: str, sample: int = 1000, top: int = 100, random: int = 100, max_df: int = 500, skip: int = 0) -> DataFrame:
-    """(pair_id, l_id, r_id, score, origin): the best pairs by cosine (after ``skip`` better ones) and random pairs."""
-    ordered = cosine_pairs(weights, left, right, sample, max_df).orderBy(F.desc("score"), "l_id", "r_id").limit(skip + top)
-    if skip:
-        by = Window.orderBy(F.desc("score"), "l_id", "r_id")
-        ordered = ordered.withColumn("rn", F.row_number().over(by)).filter(F.col("rn") > skip).drop("rn")
-    pairs = ordered.withColumn("origin", F.lit("cosine"))
-    if random:
-        pairs = pairs.unionByName(random_pairs(weights, left, right, random).select("l_id", "r_id", F.lit(0.0).alias("score"), F.lit("random").alias("origin")))
+def twin_candidates(weights: DataFrame, left: str, right: str, sample: int | None = 1000, top: int = 100, random: int = 100, min_score: float = MIN_SCORE) -> DataFrame:
+    """(pair_id, l_id, r_id, score, origin): the ``top`` best pairs by cosine and ``random`` unrelated ones; both parameters bound the table."""
+    return number_pairs(cosine_pairs(weights, left, right, sample, min_score), random_pairs(weights, left, right, random) if random else None, top)
+
+
+def number_pairs(cosine: DataFrame, unrelated: DataFrame | None, top: int) -> DataFrame:
+    pairs = cosine.orderBy(F.desc("score"), "l_id", "r_id").limit(top).withColumn("origin", F.lit("cosine"))
+    if unrelated is not None:
+        pairs = pairs.unionByName(unrelated.select("l_id", "r_id", F.lit(0.0).alias("score"), F.lit("random").alias("origin")))
     pairs = pairs.groupBy("l_id", "r_id").agg(F.max("score").alias("score"), F.min("origin").alias("origin"))
     return pairs.select(F.row_number().over(Window.orderBy("l_id", "r_id")).cast("long").alias("pair_id"), "l_id", "r_id", "score", "origin")
 
 
-def minhash_pairs(terms: DataFrame, left: str, right: str, bands: int = 24, rows: int = 2) -> DataFrame:
-    """Blocking for corpora where even rare terms are too many: pairs that agree on a band of MinHash values."""
+def minhash_pairs(terms: DataFrame, left: str, right: str, bands: int = 24, rows: int = 2, least: float = 0.5) -> DataFrame:
+    """(l_id, r_id, jaccard): pairs that agree on a band of MinHash values, verified by their whole term sets.
+
+    Blocking for corpora where even rare terms are too many. A pair of similarity s is met with probability
+    1 - (1 - s ** rows) ** bands: 0.999 at 0.5 with the defaults.
+    """
     t = terms.select("source", "entity_id", "term").distinct()
-    sig = t.groupBy("source", "entity_id").agg(*[F.min(F.xxhash64(F.lit(k), "term")).alias(f"h{k}") for k in range(bands * rows)])
+    sig = t.groupBy("source", "entity_id").agg(F.count(F.lit(1)).alias("n"), *[F.min(F.xxhash64(F.lit(k), "term")).alias(f"h{k}") for k in range(bands * rows)])
     band = F.array(*[F.xxhash64(F.lit(b), *[F.col(f"h{b * rows + r}") for r in range(rows)]) for b in range(bands)])
-    keys = sig.select("source", "entity_id", F.posexplode(band).alias("band", "key"))
-    a = keys.filter(F.col("source") == left).select(F.col("entity_id").alias("l_id"), "band", "key")
-    b = keys.filter(F.col("source") == right).select(F.col("entity_id").alias("r_id"), "band", "key")
-    return a.join(b, ["band", "key"]).select("l_id", "r_id").distinct()
+    keys = sig.select("source", "entity_id", "n", F.posexplode(band).alias("band", "key"))
+    a = keys.filter(F.col("source") == left).select(F.col("entity_id").alias("l_id"), F.col("n").alias("ln"), "band", "key")
+    b = keys.filter(F.col("source") == right).select(F.col("entity_id").alias("r_id"), F.col("n").alias("rn"), "band", "key")
+    met = a.join(b, ["band", "key"]).filter(F.least("ln", "rn") >= F.lit(least) * F.greatest("ln", "rn") - 1e-9).select("l_id", "r_id", "ln", "rn").distinct()
+    lt, rt = (t.filter(F.col("source") == s).select(F.col("entity_id").alias(c), "term") for s, c in ((left, "l_id"), (right, "r_id")))
+    common = met.join(lt, "l_id").join(rt, ["r_id", "term"]).groupBy("l_id", "r_id", "ln", "rn").agg(F.count(F.lit(1)).alias("n"))
+    return common.withColumn("jaccard", F.col("n") / (F.col("ln") + F.col("rn") - F.col("n"))).filter(F.col("jaccard") >= least - 1e-12).select("l_id", "r_id", "jaccard")

@@ -51,11 +51,11 @@ def relation_terms(links: DataFrame, terms: DataFrame, attrs: list[str] | None =
 
 
 def attr_stats(values: DataFrame, exact: bool = True) -> DataFrame:
-    """Fill rate, distinct values, selectivity and mean bytes of each attribute."""
+    """Fill rate, distinct values (by 64-bit hash, so that no long value is shuffled), selectivity and mean bytes of each attribute."""
     total = values.groupBy("source").agg(F.count_distinct("entity_id").alias("n_entities"))
     count = F.count_distinct if exact else F.approx_count_distinct
     per = values.groupBy("source", "attr").agg(
-        count("entity_id").alias("filled"), count("value").alias("n_values"), F.count(F.lit(1)).alias("n_cells"), F.avg(F.octet_length("value")).alias("avg_bytes")
+        count("entity_id").alias("filled"), count(F.xxhash64("value")).alias("n_values"), F.count(F.lit(1)).alias("n_cells"), F.avg(F.octet_length("value")).alias("avg_bytes")
     )
     return per.join(F.broadcast(total), "source").select(
         "source", "attr", "n_entities",
@@ -64,5 +64,6 @@ def attr_stats(values: DataFrame, exact: bool = True) -> DataFrame:
     )
 
 
-def representative(stats: DataFrame, max_bytes: float = 100, min_selectivity: float = 0.05, min_fill: float = 0.30) -> DataFrame:
-    return stats.filter((F.col("avg_bytes") <= max_bytes) & (F.col("selectivity") >= min_selectivity) & (F.col("fill") > min_fill)).select("source", "attr")
+def representative(stats: DataFrame, typed: tuple[str, ...] = (), max_bytes: float = 100, min_selectivity: float = 0.05, min_fill: float = 0.30) -> DataFrame:
+    """(source, attr) of the short, selective and well-filled attributes of text; ``typed`` ones (dates, numbers) aren't text."""
+    return stats.filter(~F.col("attr").isin(*typed) & (F.col("avg_bytes") <= max_bytes) & (F.col("selectivity") >= min_selectivity) & (F.col("fill") > min_fill)).select("source", "attr")

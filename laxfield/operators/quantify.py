@@ -15,9 +15,9 @@ def sample_twins(beliefs: DataFrame, threshold: float | None = None, top: int |
 
 
 def expand_twins(candidates: DataFrame, links: DataFrame, terms: DataFrame, left: str, right: str, belief: dict[int, float], threshold: float, scale: float, limit: int = 200, entropy: str | DataFrame = "scaled") -> DataFrame:
-    """(pair_id, l_id, r_id, d): more twins, scored with learnt links on the training scale; nothing is learnt anew."""
+    """(pair_id, l_id, r_id, d): the ``limit`` first of ``candidates``, by their score, that learnt links on the training scale take for twins; nothing is learnt anew."""
     d, _ = score_twins(evidence(candidates, links, terms, left, right, entropy), belief, scale)
-    return candidates.join(d, "pair_id").filter(F.col("d") > threshold).orderBy(F.desc(F.round("d", 9)), "l_id", "r_id").limit(limit).select("pair_id", "l_id", "r_id", "d")
+    return candidates.join(d, "pair_id").filter(F.col("d") > threshold).orderBy(F.desc("score"), "l_id", "r_id").limit(limit).select("pair_id", "l_id", "r_id", "d")
 
 
 def transfer_attr(twins: DataFrame, links: DataFrame, terms: DataFrame, left: str, right: str, null_policy: str = "all") -> DataFrame:
@@ -32,7 +32,7 @@ def transfer_attr(twins: DataFrame, links: DataFrame, terms: DataFrame, left: st
         base = links.select("link_id").crossJoin(n)
     else:
         ids = twins.select("pair_id", F.col("l_id").alias("entity_id"), F.lit(left).alias("source")).unionByName(twins.select("pair_id", F.col("r_id").alias("entity_id"), F.lit(right).alias("source")))
-        filled = terms.select("source", "entity_id", "attr").distinct().join(F.broadcast(ids), ["source", "entity_id"]).select("pair_id", "source", "attr")
+        filled = terms.select("source", "entity_id", "attr").distinct().join(ids, ["source", "entity_id"]).select("pair_id", "source", "attr")
         want = filled.toDF("pair_id", "want_source", "want_attr").join(F.broadcast(links), ["want_source", "want_attr"]).select("pair_id", "link_id")
         if null_policy == "both_present":
             have = filled.toDF("pair_id", "have_source", "have_attr").join(F.broadcast(links), ["have_source", "have_attr"]).select("pair_id", "link_id")
@@ -43,7 +43,7 @@ def transfer_attr(twins: DataFrame, links: DataFrame, terms: DataFrame, left: st
 
 def transfer_rel(twins: DataFrame, relations: DataFrame, ob_twins: DataFrame, left: str, right: str, threshold: float = 0.0) -> DataFrame:
     """(want_rel, have_rel, p): share of the right entity's members that the left one has, itself or as a twin above ``threshold``."""
-    ids = F.broadcast(twins.select("pair_id", "l_id", "r_id"))
+    ids = twins.select("pair_id", "l_id", "r_id")
     l = relations.filter(F.col("source") == left).join(ids, F.col("entity_id") == F.col("l_id")).select("pair_id", F.col("rel").alias("want_rel"), F.col("target_id").alias("lt"))
     r = relations.filter(F.col("source") == right).join(ids, F.col("entity_id") == F.col("r_id")).select("pair_id", F.col("rel").alias("have_rel"), F.col("target_id").alias("rt"))
     strong = ob_twins.filter(F.col("d") > threshold).select(F.col("l_id").alias("lt"), F.col("r_id").alias("rt"))

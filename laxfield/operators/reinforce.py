@@ -41,7 +41,7 @@ def score_twins(evidence: DataFrame, links: dict[int, float], scale: float | Non
     return raw.select("pair_id", (F.col("d") / F.lit(float(scale))).alias("d")), float(scale)
 
 
-def reinforce(evidence: DataFrame, c0: float | dict[int, float] = 0.5, norm: str = "max", tol: float = 1e-12, max_iter: int = 200, engine: str = "gram", activation: Callable[[Column | np.ndarray], Column | np.ndarray] | None = None) -> Beliefs:
+def reinforce(evidence: DataFrame, c0: float | dict[int, float] = 0.5, norm: str = "max", tol: float = 1e-12, max_iter: int = 200, engine: str = "gram", activation: Callable[[Column], Column] | None = None) -> Beliefs:
     """Weighted iteration from ``c0``; beliefs are rescaled in each half round.
 
     gram: one aggregation builds the links' Gram matrix, and the rounds are matrix products
@@ -79,15 +79,13 @@ def reinforce(evidence: DataFrame, c0: float | dict[int, float] = 0.5, norm: str
             raw = {r[0]: r[1] for r in evidence.join(d, "pair_id").groupBy("link_id").agg(F.sum(F.col("s") * F.col("d"))).collect()}
             x = np.array([raw.get(k, 0.0) for k in ids])
             x = x / _norm(x, norm)
-            if activation:
-                x = 1 / (1 + np.exp(-activation.gain * (x - activation.midpoint)))
+            if activation and ids:  # of the few links on one row, by the same expression
+                x = np.array(spark.range(1).select(*[activation(F.lit(float(v))).alias(f"x{n}") for n, v in enumerate(x)]).first(), float)
             history.append(float(np.abs(x - np.array([links[k] for k in ids])).max()) if ids else 0.0)
             links = dict(zip(ids, x.tolist()))
             if history[-1] < tol:
                 break
         twins, scale = score_twins(evidence, links)
-        rows = twins.collect()
-        twins = spark.createDataFrame([(r[0], r[1]) for r in rows], "pair_id long, d double") if len(rows) <= 100_000 else twins
         return Beliefs(links, twins, scale, len(history), history)
     finally:
         evidence.unpersist()
@@ -118,48 +116,46 @@ def principal_residual(evidence: DataFrame, links: dict[int, float]) -> float:
     return float(np.linalg.norm(image - (c @ image) * c) / np.linalg.norm(image))
 
 
-def reinforce_hard(evidence: DataFrame, min_s: float = 0.0, min_links: int = 2, min_share: float = 0.5, max_iter: int = 50) -> tuple[list[int], list[int]]:
-    """Links and twins kept by the outline loop: a twin needs ``min_links`` live links, a link needs the support of ``min_share`` of the live twins."""
+def reinforce_hard(evidence: DataFrame, min_s: float = 0.0, min_links: int = 2, min_share: float = 0.5, max_iter: int = 50) -> tuple[list[int], DataFrame]:
+    """Links and twins (pair_id) kept by the outline loop: a twin needs ``min_links`` live links, a link needs the support of ``min_share`` of the live twins.
+
+    Links are a schema's and come to the driver; twins stay a table.
+    """
     rows = evidence.filter(F.col("s") > min_s).select("pair_id", "link_id").distinct().persist()
-    try:
-        live = sorted(r[0] for r in rows.select("link_id").distinct().collect())
-        twins: list[int] = []
-        for _ in range(max_iter):
-            own = rows.filter(F.col("link_id").isin(live)) if live else rows.limit(0)
-            kept = own.groupBy("pair_id").count().filter(F.col("count") >= min_links).select("pair_id")
-            support = {r[0]: r[1] for r in own.join(kept, "pair_id").groupBy("link_id").count().collect()}
-            n = kept.count()
-            new = sorted(k for k in live if support.get(k, 0) >= min_share * n and n)
-            if new == live:
-                break
-            live = new
-        own = rows.filter(F.col("link_id").isin(live)) if live else rows.limit(0)
-        twins = sorted(r[0] for r in own.groupBy("pair_id").count().filter(F.col("count") >= min_links).select("pair_id").collect())
-        return live, twins
-    finally:
-        rows.unpersist()
+    live = sorted(r[0] for r in rows.select("link_id").distinct().collect())
+
+    def kept_of(links: list[int]) -> tuple[DataFrame, DataFrame]:
+        own = rows.filter(F.col("link_id").isin(links)) if links else rows.limit(0)
+        return own, own.groupBy("pair_id").count().filter(F.col("count") >= min_links).select("pair_id")
+
+    for _ in range(max_iter):
+        own, kept = kept_of(live)
+        support = {r[0]: r[1] for r in own.join(kept, "pair_id").groupBy("link_id").count().collect()}
+        n = kept.count()
+        new = sorted(k for k in live if support.get(k, 0) >= min_share * n and n)
+        if new == live:
+            break
+        live = new
+    return live, kept_of(live)[1]
 
 
-def two_means(values: DataFrame, col: str = "d", max_iter: int = 50, exact_rows: int = 100_000, bins: int = 1000) -> tuple[float, float, float]:
+def two_means(values: DataFrame, col: str = "d", max_iter: int = 50) -> tuple[float, float, float]:
     """(high centroid, low centroid, threshold halfway) of one-dimensional two-means started at the extremes.
 
-    Up to ``exact_rows`` values are used as they are; beyond, a histogram of ``bins`` cells with their means.
+    Of two centroids the nearer one is told by their midpoint, so a round is one aggregation over the values, at any size.
     """
-    lo, hi, n = values.agg(F.min(col), F.max(col), F.count(col)).first()
-    if not n:
-        return 0.0, 0.0, 0.0
-    if n <= exact_rows or hi == lo:
-        x = np.array([r[0] for r in values.filter(F.col(col).isNotNull()).select(col).limit(exact_rows).collect()])
-        w = np.ones(len(x))
-    else:
-        cell = F.floor((F.col(col) - lo) / (hi - lo) * bins)
-        rows = values.groupBy(cell.alias("b")).agg(F.avg(col).alias("m"), F.count(col).alias("n")).collect()
-        x, w = np.array([r["m"] for r in rows]), np.array([r["n"] for r in rows], float)
-    a, b = float(hi), float(lo)
-    for _ in range(max_iter):
-        up = np.abs(x - a) <= np.abs(x - b)
-        new = (np.average(x[up], weights=w[up]) if up.any() else a, np.average(x[~up], weights=w[~up]) if (~up).any() else b)
-        if new == (a, b):
-            break
-        a, b = map(float, new)
-    return a, b, (a + b) / 2
+    x = values.select(F.col(col).alias("x")).filter("x is not null").persist()
+    try:
+        b, a = x.agg(F.min("x"), F.max("x")).first()
+        if a is None:
+            return 0.0, 0.0, 0.0
+        for _ in range(max_iter):
+            up = F.abs(F.col("x") - F.lit(a)) <= F.abs(F.col("x") - F.lit(b))
+            hi, lo = x.agg(F.avg(F.when(up, F.col("x"))), F.avg(F.when(~up, F.col("x")))).first()
+            new = (a if hi is None else float(hi), b if lo is None else float(lo))
+            if new == (a, b):
+                break
+            a, b = new
+        return float(a), float(b), (a + b) / 2
+    finally:
+        x.unpersist()

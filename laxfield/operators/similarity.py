@@ -37,9 +37,9 @@ def attr_entropy(terms: DataFrame, mode: str = "terms") -> DataFrame:
 
 
 def shares(twins: DataFrame, links: DataFrame, terms: DataFrame, left: str, right: str, cosine: bool = False) -> DataFrame:
-    """(pair_id, link_id, share) for the non-zero shares; twins and links are broadcast, terms are read once a side."""
+    """(pair_id, link_id, share) for the non-zero shares; terms are read once a side. Links are a schema's and broadcast; how twins are joined depends on their size."""
     t = terms.select("source", "entity_id", "attr", "term", F.col("tf").cast("double").alias("tf"))
-    ids = F.broadcast(twins.select("pair_id", "l_id", "r_id"))
+    ids = twins.select("pair_id", "l_id", "r_id")
     l = t.filter(F.col("source") == left).join(ids.select("pair_id", F.col("l_id").alias("entity_id")), "entity_id").select("pair_id", F.col("attr").alias("l_attr"), "term", F.col("tf").alias("ltf"))
     r = t.filter(F.col("source") == right).join(ids.select("pair_id", F.col("r_id").alias("entity_id")), "entity_id").select("pair_id", F.col("attr").alias("r_attr"), "term", F.col("tf").alias("rtf"))
     met = l.join(r, ["pair_id", "term"]).groupBy("pair_id", "l_attr", "r_attr").agg(F.count(F.lit(1)).cast("double").alias("n"), F.sum(F.col("ltf") * F.col("rtf")).alias("dot"))

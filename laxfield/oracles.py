@@ -95,24 +95,24 @@ links AS MATERIALIZED (
            a.source AS want_source, a.attr AS want_attr, b.source AS have_source, b.attr AS have_attr
     FROM attrs a JOIN attrs b ON a.kind = b.kind AND a.source <> b.source
 )"""
-WEIGHTS = """, bag AS MATERIALIZED (SELECT source, entity_id, term, CAST(sum(tf) AS BIGINT) AS tf FROM terms GROUP BY ALL),
+WEIGHTS = """, rep_n AS (SELECT source, count(DISTINCT entity_id) AS n FROM vals GROUP BY source),
+rep AS MATERIALIZED (
+    SELECT source, attr FROM vals JOIN rep_n USING (source) WHERE attr NOT IN ('placed', 'year', 'shipped') GROUP BY source, attr, rep_n.n
+    HAVING avg(strlen(value)) <= 100 AND count(DISTINCT value) / count(*) >= {MIN} AND count(DISTINCT entity_id) / rep_n.n > 0.3
+), bag AS MATERIALIZED (SELECT source, entity_id, term, CAST(sum(tf) AS BIGINT) AS tf FROM terms JOIN rep USING (source, attr) GROUP BY ALL),
 nall AS (SELECT CAST(count(*) AS DOUBLE) AS n_all FROM (SELECT DISTINCT source, entity_id FROM terms)),
 dfs AS (SELECT term, count(*) AS df FROM bag GROUP BY term),
 w AS MATERIALIZED (SELECT source, entity_id, term, df, tf * ln(n_all / df) AS w FROM bag JOIN dfs USING (term), nall)"""
 COSINE = """, norms AS (SELECT source, entity_id, sqrt(sum(w * w)) AS norm FROM w GROUP BY ALL),
 samp AS (SELECT entity_id FROM (SELECT DISTINCT entity_id FROM w WHERE source = '{L}') ORDER BY md5(entity_id), entity_id LIMIT 1000),
-lw AS MATERIALIZED (SELECT entity_id AS l_id, term, w AS lw, df FROM w WHERE source = '{L}' AND entity_id IN (SELECT entity_id FROM samp)),
-rw AS MATERIALIZED (SELECT entity_id AS r_id, term, w AS rw, df FROM w WHERE source = '{R}'),
-best AS (
-    SELECT l_id, r_id FROM (
-        SELECT l_id, r_id, row_number() OVER (PARTITION BY l_id ORDER BY round(part / norm, 9) DESC, r_id) AS k
-        FROM (SELECT l_id, r_id, sum(lw * rw) AS part FROM lw JOIN rw USING (term) WHERE lw.df <= 500 GROUP BY l_id, r_id)
-        JOIN norms ON entity_id = r_id AND source = '{R}' WHERE norm > 0
-    ) WHERE k <= 20
-), cosine AS MATERIALIZED (
-    SELECT l_id, r_id, round(dot / (a.norm * b.norm), 9) AS score
-    FROM (SELECT l_id, r_id, sum(lw * rw) AS dot FROM best JOIN lw USING (l_id) JOIN rw USING (r_id, term) GROUP BY l_id, r_id)
-    JOIN norms a ON a.entity_id = l_id AND a.source = '{L}' JOIN norms b ON b.entity_id = r_id AND b.source = '{R}'
+lw AS MATERIALIZED (SELECT entity_id AS l_id, term, w AS lw FROM w WHERE source = '{L}' AND w > 0 AND entity_id IN (SELECT entity_id FROM samp)),
+rw AS MATERIALIZED (SELECT entity_id AS r_id, term, w AS rw FROM w WHERE source = '{R}' AND w > 0),
+cosine AS MATERIALIZED (
+    SELECT * FROM (
+        SELECT l_id, r_id, round(dot / (a.norm * b.norm), 9) AS score
+        FROM (SELECT l_id, r_id, sum(lw * rw) AS dot FROM lw JOIN rw USING (term) GROUP BY l_id, r_id)
+        JOIN norms a ON a.entity_id = l_id AND a.source = '{L}' JOIN norms b ON b.entity_id = r_id AND b.source = '{R}'
+    ) WHERE score >= 0.3
 )"""
 RANDOM = """, rl AS (SELECT entity_id AS l_id, row_number() OVER (ORDER BY md5(entity_id || 'rl'), entity_id) AS rn FROM (SELECT DISTINCT entity_id FROM w WHERE source = '{L}')),
 rr AS (SELECT entity_id AS r_id, row_number() OVER (ORDER BY md5(entity_id || 'rr'), entity_id) AS rn FROM (SELECT DISTINCT entity_id FROM w WHERE source = '{R}')),
@@ -171,13 +171,11 @@ def means(n: int = MEANS) -> str:
 
 EXPAND = (
     """, more AS MATERIALIZED (
-    SELECT row_number() OVER (ORDER BY l_id, r_id) AS pair_id, l_id, r_id FROM (
-        SELECT l_id, r_id FROM (SELECT *, row_number() OVER (ORDER BY score DESC, l_id, r_id) AS k FROM cosine) WHERE k > 100 AND k <= 600
-    )
+    SELECT row_number() OVER (ORDER BY l_id, r_id) AS pair_id, l_id, r_id, score FROM cosine ANTI JOIN cand USING (l_id, r_id)
 )"""
     + shares("more", "x")
     + """, xd AS (SELECT pair_id, sum(share * h * c) / (SELECT max(x) FROM rawd) AS d FROM xsh JOIN scaled ON source = have_source AND attr = have_attr JOIN belief_links USING (link_id) GROUP BY pair_id),
-expanded AS MATERIALIZED (SELECT l_id, r_id, d FROM more JOIN xd USING (pair_id), means WHERE d > threshold ORDER BY round(d, 9) DESC, l_id, r_id LIMIT 200),
+expanded AS MATERIALIZED (SELECT l_id, r_id, d FROM more JOIN xd USING (pair_id), means WHERE d > threshold ORDER BY score DESC, l_id, r_id LIMIT 200),
 confirmed AS MATERIALIZED (
     SELECT row_number() OVER (ORDER BY l_id, r_id) AS pair_id, l_id, r_id FROM (
         SELECT l_id, r_id FROM cand JOIN belief_twins USING (pair_id), means WHERE d > threshold
@@ -256,4 +254,4 @@ FULL = LEARN + EXPAND + TRANSFER
 def sql(name: str, steps: str, select: str) -> str:
     base, left, right = CATALOG[name]
     whole = "WITH " + base + TERMS + steps + "\n" + select
-    return whole.replace("'{L}'", f"'{left}'").replace("'{R}'", f"'{right}'")
+    return whole.replace("'{L}'", f"'{left}'").replace("'{R}'", f"'{right}'").replace("{MIN}", "0.002" if name == "ORD" else "0.05")

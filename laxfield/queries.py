@@ -19,7 +19,7 @@ from laxfield.operators import similarity as E
 from laxfield.plans.ask import Ask, Contains, parse_ask
 from laxfield.plans.execute import Engine
 from laxfield.plans.lattice import VariantLattice
-from laxfield.sources.catalogs import load, order_base, order_links, page_fields, party_values
+from laxfield.sources.catalogs import DATES, load, order_base, order_links, page_fields, party_values
 from laxfield.workloads import compare_search, local, run_of
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -105,9 +105,9 @@ def attr_stats(spark, d):
     return model.attr_stats(run_of(spark, d).catalog.values)
 
 
-@query(O.sql("ORD", _STATS, "SELECT source, attr FROM stats WHERE avg_bytes <= 100 AND selectivity >= 0.05 AND fill > 0.3"))
+@query(O.sql("ORD", _STATS, "SELECT source, attr FROM stats WHERE attr NOT IN ('placed', 'year', 'shipped') AND avg_bytes <= 100 AND selectivity >= 0.05 AND fill > 0.3"))
 def representative_attrs(spark, d):
-    return model.representative(model.attr_stats(run_of(spark, d).catalog.values))
+    return model.representative(model.attr_stats(run_of(spark, d).catalog.values), DATES)
 
 
 # candidates
@@ -145,10 +145,13 @@ def random_pairs(spark, d):
     return C.random_pairs(run.weights, run.left, run.right, 100)
 
 
-@query()
+@query(O.sql("DOC", """, t AS MATERIALIZED (SELECT DISTINCT source, entity_id, term FROM terms), sz AS (SELECT source, entity_id, count(*) AS n FROM t GROUP BY ALL),
+met AS (SELECT a.entity_id AS l_id, b.entity_id AS r_id, count(*) AS c FROM t a JOIN t b USING (term) WHERE a.source = '{L}' AND b.source = '{R}' GROUP BY ALL)""",
+    "SELECT l_id, r_id, round(c / (a.n + b.n - c), 6) AS jaccard FROM met JOIN sz a ON a.entity_id = l_id AND a.source = '{L}' JOIN sz b ON b.entity_id = r_id AND b.source = '{R}' WHERE c / (a.n + b.n - c) >= 0.8"))
 def minhash_pairs(spark, d):
+    """At 0.8 a pair is missed with a probability of 1e-10, so the brute-force SQL has the same rows."""
     run = run_of(spark, d, "DOC")
-    return C.minhash_pairs(run.terms, run.left, run.right)
+    return C.minhash_pairs(run.terms, run.left, run.right, least=0.8).select("l_id", "r_id", r6("jaccard"))
 
 
 # similarity
@@ -280,7 +283,7 @@ l{i} AS MATERIALIZED (SELECT link_id FROM e0 JOIN l{i - 1} USING (link_id) JOIN
 @query(O.sql("DOC", O.PREP + _hard(), "SELECT 'link' AS kind, CAST(link_id AS BIGINT) AS id FROM l12 UNION ALL SELECT 'twin', pair_id FROM e0 JOIN l12 USING (link_id) GROUP BY pair_id HAVING count(*) >= 2"))
 def reinforce_hard(spark, d):
     links, twins = R.reinforce_hard(run_of(spark, d, "DOC").evidence, 0.05)
-    return spark.createDataFrame([("link", k) for k in links] + [("twin", k) for k in twins], "kind string, id long")
+    return spark.createDataFrame([("link", k) for k in links], "kind string, id long").unionByName(twins.select(F.lit("twin").alias("kind"), F.col("pair_id").alias("id")))
 
 
 @query(O.sql("ORD", O.PREP + _REL + _RLINKS + ", mixed AS MATERIALIZED (SELECT * FROM ev UNION ALL SELECT * FROM rev)" + O.rounds(ev="mixed"), _CL))
@@ -663,7 +666,7 @@ _REFP = ", ref AS MATERIALIZED (SELECT row_number() OVER (ORDER BY l_id, r_id) A
 @query(O.sql("DOC", O.FULL + _REFP, "SELECT round(corr(a.p, b.p), 6) AS corr, count(*) AS n_links FROM tp a JOIN refp b USING (link_id)"))
 def transfer_corr(spark, d):
     run = run_of(spark, d, "DOC")
-    truth = local(run.truth.select(F.row_number().over(Window.orderBy("l_id", "r_id")).cast("long").alias("pair_id"), "l_id", "r_id"))
+    truth = run.truth.select(F.xxhash64("l_id", "r_id").alias("pair_id"), "l_id", "r_id")
     reference = Q.transfer_attr(truth, run.links, run.terms, run.left, run.right)
     return M.transfer_correlation(run.transfer_by_link, reference, ["link_id"])
 

@@ -28,6 +28,7 @@ class Catalog:
     values: DataFrame
     truth: DataFrame
     pattern: str | None = None
+    min_selectivity: float = 0.05  # of attributes that pre-selection looks at
 
     @property
     def terms(self) -> DataFrame:
@@ -71,7 +72,7 @@ def order_catalogs(spark: SparkSession, sf_dir: str, sparse: bool = False) -> Ca
         year=F.array(F.year("o_orderdate").cast("string")), shipped=F.array("shipped"), **more,
     )
     truth = base.filter((key % 10).isin(4, 5)).select(F.concat(F.lit("L"), key).alias("l_id"), F.concat(F.lit("S"), key).alias("r_id"))
-    return Catalog("ORD-sparse" if sparse else "ORD", "ledger", "shop", left.unionByName(right), truth, r"[ ]+" if sparse else None)
+    return Catalog("ORD-sparse" if sparse else "ORD", "ledger", "shop", left.unionByName(right), truth, r"[ ]+" if sparse else None, 0.002)
 
 
 def _grams(words: Column, n: int = 3) -> Column:
@@ -80,6 +81,16 @@ def _grams(words: Column, n: int = 3) -> Column:
     return F.array_distinct(F.transform(starts, lambda i: F.concat_ws(" ", *[F.get(words, i + k) for k in range(n)])))
 
 
+def each_gram(df: DataFrame, words: str, n: int = 3) -> DataFrame:
+    """A row for each distinct run of ``n`` words (g) with the number of them (n); ``words`` is dropped.
+
+    The outer explode and a size that is never null keep the optimizer from adding tests of the runs below this
+    projection, where the words would be split again for each place of a text.
+    """
+    runs = df.withColumn("g", _grams(F.col(words), n)).withColumn("n", F.coalesce(F.size("g"), F.lit(0))).drop(words)
+    return runs.withColumn("g", F.explode_outer("g")).filter("g is not null")
+
+
 def _cut(words: str, first: int, n: int | None = None) -> Column:
     """Words from ``first`` (1-based), or the last ones when negative, as one value."""
     w = F.col(words)
@@ -101,8 +112,7 @@ def document_catalogs(spark: SparkSession, sf_dir: str) -> Catalog:
         docs.filter("not even"), "feed", "document", F.concat(F.lit("F"), "doc_id"),
         title=_cut("w", 1, 12), ending=_cut("w", -20), body=_cut("w", 13), language=F.array("lang"), kb=F.array(F.floor(F.length("text") / 500).cast("string")),
     )
-    grams = docs.select("doc_id", "even", _grams(F.col("w")).alias("g")).withColumn("n", F.size("g"))
-    each = grams.select("doc_id", "even", "n", F.explode("g").alias("g"))
+    each = each_gram(docs.select("doc_id", "even", "w"), "w")
     a, b = each.filter("even"), each.filter("not even").select(F.col("doc_id").alias("other"), F.col("n").alias("m"), "g")
     both = a.join(b, "g").groupBy("doc_id", "other", "n", "m").count().filter("count >= 0.5 * (n + m - count)")
     truth = both.select(F.concat(F.lit("A"), "doc_id").alias("l_id"), F.concat(F.lit("F"), "other").alias("r_id"))
@@ -138,8 +148,8 @@ def web_catalogs(spark: SparkSession, sf_dir: str) -> Catalog:
         docs, "text", "document", F.concat(F.lit("D"), "doc_id"),
         headline=_cut("w", 1, 8), digest=_cut("w", 1, 40), content=_cut("w", 1), tail=_cut("w", -20), tongue=F.array("lang"), origin=F.array("source"),
     )
-    a = pages.select("page_id", _grams(tokens(F.col("article"))).alias("g")).withColumn("n", F.size("g")).select("page_id", "n", F.explode("g").alias("g"))
-    b = docs.select("doc_id", F.explode(_grams(F.col("w"))).alias("g"))
+    a = each_gram(pages.select("page_id", tokens(F.col("article")).alias("w")), "w")
+    b = each_gram(docs.select("doc_id", "w"), "w").drop("n")
     both = a.join(b, "g").groupBy("page_id", "doc_id", "n").count().filter("count >= 0.8 * n")
     truth = both.select(F.concat(F.lit("P"), "page_id").alias("l_id"), F.concat(F.lit("D"), "doc_id").alias("r_id"))
     return Catalog("WEB", "site", "text", left.unionByName(right), truth)

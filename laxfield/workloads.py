@@ -12,14 +12,14 @@ from pyspark.sql import Window
 
 from laxfield.operators import candidates as C
 from laxfield.operators import measures as M
+from laxfield.operators import model
 from laxfield.operators import quantify as Q
 from laxfield.operators import reinforce as R
 from laxfield.operators import search as S
 from laxfield.operators import similarity as E
-from laxfield.sources.catalogs import CATALOGS
+from laxfield.sources.catalogs import CATALOGS, DATES
 
-SAMPLE, TOP, RANDOM, MAX_DF = 1000, 100, 100, 500
-MORE_FROM, MORE_TO, MORE = 100, 600, 200
+SAMPLE, TOP, RANDOM, MORE = 1000, 100, 100, 200
 ASK_ATTRS = {"ORD": ("buyer", "vendors", "goods"), "ORD-sparse": ("buyer", "vendors", "goods"), "DOC": ("headline", "digest", "content"), "WEB": ("title", "h1", "article")}
 ASK_ENTITIES, MAX_TERMS = 143, 3
 
@@ -43,15 +43,24 @@ class Run:
 
     @cached_property
     def terms(self) -> DataFrame:
-        return self.catalog.terms.persist(StorageLevel.MEMORY_AND_DISK)
+        return model.to_terms(self.values, **({"pattern": self.catalog.pattern} if self.catalog.pattern else {})).persist(StorageLevel.MEMORY_AND_DISK)
+
+    @cached_property
+    def values(self) -> DataFrame:
+        return self.catalog.values.persist(StorageLevel.MEMORY_AND_DISK)
 
     @cached_property
     def truth(self) -> DataFrame:
         return self.catalog.truth.persist(StorageLevel.MEMORY_AND_DISK)
 
+    @cached_property
+    def representative(self) -> DataFrame:
+        """(source, attr) of the attributes that pre-selection looks at."""
+        return local(model.representative(model.attr_stats(self.values), DATES, min_selectivity=self.catalog.min_selectivity))
+
     @cached_property
     def weights(self) -> DataFrame:
-        return C.tfidf(self.terms).persist(StorageLevel.MEMORY_AND_DISK)
+        return C.tfidf(self.terms, self.representative).persist(StorageLevel.MEMORY_AND_DISK)
 
     @cached_property
     def links(self) -> DataFrame:
@@ -63,21 +72,11 @@ class Run:
 
     @cached_property
     def cosine(self) -> DataFrame:
-        return C.cosine_pairs(self.weights, self.left, self.right, SAMPLE, MAX_DF).persist(StorageLevel.MEMORY_AND_DISK)
-
-    def _pairs(self, first: int, last: int, random: int) -> DataFrame:
-        """The pairs at places ``first`` to ``last`` of the cosine ranking, and random ones."""
-        ranked = self.cosine.orderBy(F.desc("score"), "l_id", "r_id").limit(last).collect()[first:]
-        rows = {(r.l_id, r.r_id): (r.score, "cosine") for r in ranked}
-        if random:
-            for r in C.random_pairs(self.weights, self.left, self.right, random).collect():
-                rows.setdefault((r.l_id, r.r_id), (0.0, "random"))
-        flat = [(n, *k, *rows[k]) for n, k in enumerate(sorted(rows), 1)]
-        return self.spark.createDataFrame(flat, "pair_id long, l_id string, r_id string, score double, origin string")
+        return C.cosine_pairs(self.weights, self.left, self.right, SAMPLE).persist(StorageLevel.MEMORY_AND_DISK)
 
     @cached_property
     def twins(self) -> DataFrame:
-        return self._pairs(0, TOP, RANDOM)
+        return local(C.number_pairs(self.cosine, C.random_pairs(self.weights, self.left, self.right, RANDOM), TOP))
 
     def evidence_of(self, pairs: DataFrame, **kw) -> DataFrame:
         return E.evidence(pairs, self.links, self.terms, self.left, self.right, kw.pop("entropy", self.entropy), **kw)
@@ -89,7 +88,7 @@ class Run:
     @cached_property
     def beliefs(self) -> R.Beliefs:
         out = R.reinforce(self.evidence)
-        out.twins = local(out.twins)
+        out.twins = local(out.twins)  # TOP + RANDOM rows
         return out
 
     @cached_property
@@ -98,8 +97,20 @@ class Run:
 
     @cached_property
     def expanded(self) -> DataFrame:
-        more = self._pairs(MORE_FROM, MORE_TO, 0)
-        return local(Q.expand_twins(more, self.links, self.terms, self.left, self.right, self.beliefs.links, self.threshold[2], self.beliefs.scale, MORE, self.entropy))
+        """Pairs that weren't learnt from, scored by what was learnt, in the order of pre-selection until ``MORE`` are found.
+
+        Each look goes over twice as many pairs as the one before and ends with the last pair, so none is left out.
+        """
+        tried = self.twins.select("l_id", "r_id")
+        ranked = self.cosine.join(tried, ["l_id", "r_id"], "left_anti").withColumn("pair_id", F.xxhash64("l_id", "r_id")).orderBy(F.desc("score"), "l_id", "r_id")
+        found, at, step = [], 0, 2 * MORE
+        while len(found) < MORE:
+            look = local(ranked.offset(at).limit(step))
+            if look.isEmpty():
+                break
+            found += Q.expand_twins(look, self.links, self.terms, self.left, self.right, self.beliefs.links, self.threshold[2], self.beliefs.scale, MORE - len(found), self.entropy).collect()
+            at, step = at + step, 2 * step
+        return self.spark.createDataFrame(found, "pair_id long, l_id string, r_id string, d double")
 
     @cached_property
     def confirmed(self) -> DataFrame:
