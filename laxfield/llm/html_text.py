@@ -9,7 +9,8 @@ anything else isn't).
 
 Defined results: null or empty html gives the empty text; unclosed tags, stray ``<`` and
 broken attributes are read as browsers do, near enough; a comment or script that isn't
-closed runs to the end. Repeated rows keep their rows.
+closed runs to the end. Class names count as whole names, and never those of the page, its main part or an article.
+On pages whose language has no stop-word list, length and link density decide. Repeated rows keep their rows.
 """
 
 from __future__ import annotations
@@ -17,6 +18,7 @@ from __future__ import annotations
 import html
 import re
 from dataclasses import dataclass, field
+from functools import cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -24,7 +26,7 @@ from pyspark.sql import functions as F
 
 #: Fixed values of the rules.
 SHORT, LONG = 70, 200
-STOP_HIGH, STOP_LOW = 0.32, 0.25
+STOP_HIGH, STOP_LOW, STOP_NONE = 0.32, 0.25, 0.08
 LINKED, LINKED_IN_ARTICLE = 0.2, 0.66
 
 #: Frequent function words.
@@ -40,13 +42,15 @@ _BLOCK = frozenset("address article aside blockquote body caption center dd deta
 _BOILER = frozenset("nav footer aside form menu dialog".split())
 _VOID = frozenset("area base br col embed hr img input link meta param source track wbr p li option dd dt".split())
 _BOILER_ROLE = frozenset("navigation banner contentinfo complementary search dialog alert form".split())
+#: Parts that a compound name may have beside those.
+_FILLER = frozenset("area article bar block bottom box button buttons container content footer global group header icon icons inner item items left link links list main more nav outer page panel post posts primary right row secondary section site slot small stories sub text title top unit wrap wrapper".split())
+_NEVER = frozenset("html body main article".split())
 _BOILER_NAME = frozenset("ad ads advert adverts advertisement sponsor sponsored promo banner sidebar menu nav navbar navigation breadcrumb breadcrumbs footer masthead comment comments reply replies disqus cookie cookies consent gdpr notice alert popup modal overlay newsletter subscribe subscription signup share sharing social related recommended recommendations widget login search pagination pager toolbar topbar".split())
-_TEXT_NAME = frozenset("article content entry post story body main text".split())
+_SKIP = frozenset("title noscript template iframe textarea svg math select button object canvas audio video".split())
 
 _TOKEN = re.compile(
     r"""<!--.*?(?:-->|\Z)
     |<(?P<raw>script|style)\b[^>]*+>.*?(?:</(?P=raw)\s*>|\Z)
-    |<(?P<skip>title|noscript|template|iframe|textarea|svg|math|select|button|object|canvas|audio|video)\b[^>]*+>.*?</(?P=skip)\s*>
     |<(?P<end>/?)(?P<tag>[a-zA-Z][^\s/>]*+)(?P<attr>(?:[^>"']|"[^"]*"|'[^']*')*+)>
     |<(?P<end2>/?)(?P<tag2>[a-zA-Z][^\s/>]*+)(?P<attr2>[^>]*+)>
     |<[!?/][^>]*+>
@@ -89,13 +93,17 @@ def _kind(tag: str, attrs: str, above: Region) -> tuple[bool, bool]:
             article, boiler = article or value == "main", boiler or value in _BOILER_ROLE
         elif name == "hidden" or name == "aria-hidden" and value == "true" or name == "style" and re.search(r"display\s*:\s*none", value):
             boiler = True
-        elif name in ("class", "id"):
-            words = set(re.split(r"[^a-z]+", value))
-            if words & _BOILER_NAME and not (words & _TEXT_NAME and words & {"header", "banner", "alert"}):
-                boiler = True
+        elif name in ("class", "id") and tag not in _NEVER:
+            boiler = boiler or any(map(_names_boilerplate, value.split()))
     return article, boiler
 
 
+def _names_boilerplate(name: str) -> bool:
+    """Of a whole class name: ``ad``, ``site-footer`` and ``comment-list`` are, ``has-sidebar`` and ``with-comments`` aren't."""
+    parts = [p for p in re.split(r"[^a-z]+", name) if p]
+    return any(p in _BOILER_NAME for p in parts) and all(p in _BOILER_NAME or p in _FILLER for p in parts)
+
+
 def blocks(page: str) -> list[Block]:
     """Blocks in page order with their regions; texts decoded and trimmed."""
     page = page or ""
@@ -105,6 +113,9 @@ def blocks(page: str) -> list[Block]:
     found: list[Block] = []
     block = Block(here)
     links = breaks = 0
+    link_depth, in_open, link_in_open = 0, False, False  # where the link began; within a block that needs no end tag
+    unclosed: set[str] = set()
+    at = 0
 
     def close():
         nonlocal block
@@ -114,7 +125,8 @@ def blocks(page: str) -> list[Block]:
                 found.append(block)
         block = Block(here)
 
-    for m in _TOKEN.finditer(page):
+    while m := _TOKEN.match(page, at):
+        at = m.end()
         text = m["text"]
         if text is not None:
             block.parts.append(text)
@@ -125,8 +137,6 @@ def blocks(page: str) -> list[Block]:
             continue
         tag = m["tag"] or m["tag2"]
         if not tag:
-            if m["skip"]:
-                block.parts.append(" ")
             continue
         tag, end = tag.lower(), m["end"] or m["end2"]
         if tag == "br":
@@ -136,21 +146,33 @@ def blocks(page: str) -> list[Block]:
                 close()
             continue
         if tag == "a":
-            links = 0 if end else 1
+            links, link_depth, link_in_open = 0 if end else 1, len(stack), in_open
+            continue
+        if tag in _SKIP and not end and tag not in unclosed:
+            if closing := _closing(tag).search(page, at):
+                at = closing.end()
+                block.parts.append(" ")
+            else:
+                unclosed.add(tag)  # none follows, so no other one of this name need look for it
             continue
-        if tag not in _BLOCK and tag != "span":
+        if tag not in _BLOCK:
             continue
-        if tag in _BLOCK:
-            breaks = links = 0
-            close()
+        breaks = 0
+        close()
         if tag in _VOID:
+            in_open = not end
+            if link_in_open:
+                links = 0
             continue
+        in_open = False
         if end:
             for k in range(len(stack) - 1, -1, -1):
                 if stack[k].name == tag:
                     del stack[k:]
                     break
             here = stack[-1] if stack else Region("", 0)
+            if len(stack) < link_depth:
+                links = 0
         elif not (m["attr"] or m["attr2"] or "").endswith("/") or tag in ("div", "section"):
             attrs = m["attr"] or m["attr2"] or ""
             article, boiler = _kind(tag, attrs, here)
@@ -160,27 +182,36 @@ def blocks(page: str) -> list[Block]:
             else:
                 here = Region(tag, here.number, here.article, here.boiler)
             stack.append(here)
-        if not block.parts:
-            block.region = here
-        elif tag == "span" and block.region.number != here.number:
-            kept = block
-            close()
-            kept.region = kept.region
+        block.region = here
     close()
     return found
 
 
-def _first_pass(b: Block) -> str:
+@cache
+def _closing(tag: str) -> re.Pattern:
+    return re.compile(rf"</{tag}\s*>", re.I)
+
+
+def _stop_share(text: str) -> float:
+    words = _WORD(text.lower())
+    return max((sum(w in s for w in words) for s in _STOP), default=0) / max(1, len(words))
+
+
+def _first_pass(b: Block, known: bool) -> str:
+    """``known``: a stop-word list fits the page; without one, length and link density decide."""
     n = len(b.text)
     linked = len(" ".join(html.unescape("".join(b.linked)).split())) / n if b.linked else 0.0
     if b.region.boiler or linked > (LINKED_IN_ARTICLE if b.region.article else LINKED):
         return "bad"
-    if not b.region.article and "\xa9" in b.text:
+    if not b.region.article and n < LONG and b.text.startswith(("\xa9", "(c)", "Copyright")):
         return "bad"
     if n < SHORT:
         return "short"
-    words = _WORD(b.text.lower())
-    stops = max((sum(w in s for w in words) for s in _STOP), default=0) / max(1, len(words))
+    if not known and not b.region.article and 2 * sum(map(len, _WORD(b.text))) < n:
+        return "bad"
+    if not known:
+        return "good" if n > LONG else "middling"
+    stops = _stop_share(b.text)
     if stops >= STOP_HIGH and n > LONG:
         return "good"
     if stops >= STOP_LOW or b.region.article:
@@ -189,8 +220,9 @@ def _first_pass(b: Block) -> str:
 
 
 def classify(found: list[Block]) -> list[Block]:
+    known = _stop_share(" ".join(b.text for b in found if not b.region.boiler)) >= STOP_NONE
     for b in found:
-        b.label = _first_pass(b)
+        b.label = _first_pass(b, known)
     first = [b.label for b in found]
     before: list[str | None] = [None] * len(found)
     after: list[str | None] = [None] * len(found)
