@@ -7,11 +7,11 @@ and numbered again, and so on until one name is left for each document. Together
 the number of blocks that name identifies the text, without collisions.
 
 Distribution: distinct blocks are found by an aggregation with map-side combine, so
-a block that a third of the corpus shares is sent once by each task. A name is the
-partition of the block plus its rank there, hence no global sort. Rows fetch their
-names by a 64-bit key of the block; that no two blocks share a key is verified, and
-if two do, the run is repeated with SHA-256 as the key. Only keys and names meet in
-joins, never texts.
+a block that a third of the corpus shares is sent once by each task. Blocks are sorted by a 64-bit
+key; that no two blocks share a key is verified, and if two do, the run is repeated with
+SHA-256 as the key. A name is the rank in the whole sorted order, found by a range
+partitioning and the row counts of its parts, so names don't depend on how rows are dealt. Only keys
+and names meet in joins, never texts. A document leaves the rounds once it has one name.
 
 Defined results: null text counts as empty; runs of ASCII white space count as one
 space; empty texts form one group. Among rows of equal text the smallest id stays (null ids last);
@@ -21,12 +21,14 @@ empty result. Other columns, whatever their names, are not looked at.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from laxfield.llm.common import cut, keep_or_drop
 
-BLOCK_CHARS = 16384
+BLOCK_CHARS = 512
 #: Single blanks stay as they are, all other runs of white space become one.
 _RUNS = r"[ \t\n\x0B\f\r]{2,}|[\t\n\x0B\f\r]"
 
@@ -41,8 +43,16 @@ def _blocks(text: Column, chars: int) -> Column:
 
 
 def _numbered(distinct: DataFrame, by: list[str]) -> DataFrame:
-    """Integer names of rows that are already distinct: partition number, then rank in sorted order."""
-    return distinct.sortWithinPartitions(*by).withColumn("_name", F.monotonically_increasing_id())
+    """``by`` and _name, the rank of each row in the order of ``by``, from 0."""
+    dealt = distinct.select(*by).repartitionByRange(*by).sortWithinPartitions(*by)
+    ranked = cut(dealt.select(*by, F.spark_partition_id().alias("_part"), F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1)).alias("_at")))
+    sizes = sorted((r["_part"], r["count"]) for r in ranked.groupBy("_part").count().collect())  # one row a partition
+    before, rows = 0, []
+    for part, n in sizes:
+        rows.append((part, before))
+        before += n
+    offsets = distinct.sparkSession.createDataFrame(rows, "_part int, _before long")
+    return ranked.join(F.broadcast(offsets), "_part").select(*by, (F.col("_before") + F.col("_at")).alias("_name"))
 
 
 def _keys_of_blocks(docs: DataFrame, chars: int, key) -> tuple[DataFrame, DataFrame] | None:
@@ -53,7 +63,7 @@ def _keys_of_blocks(docs: DataFrame, chars: int, key) -> tuple[DataFrame, DataFr
         .groupBy("_key", "_block")
         .agg(F.count(F.lit(1)).alias("_uses"))
     )
-    names = cut(_numbered(distinct.select("_key", "_block"), ["_block"]).select("_key", "_name"))
+    names = cut(_numbered(distinct, ["_key"]))
     if names.groupBy("_key").count().filter("count > 1").limit(1).count():
         return None
     rows = text.select(
@@ -73,26 +83,22 @@ def block_names(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     if found is None:
         raise RuntimeError("two different blocks share a SHA-256 digest")
     names, rows = found
-    one = rows.filter(F.size("_keys") == 1).select("_row", "_id", "_sha", F.lit(1).alias("_blocks"), F.col("_keys")[0].alias("_key"))
-    out = one.join(names, "_key").select("_row", "_id", "_sha", "_blocks", "_name")
-    longer = rows.filter(F.size("_keys") > 1)
-    most = longer.agg(F.max(F.size("_keys"))).first()[0]
-    if most is None:
-        return out
-    state = longer.select("_row", F.posexplode("_keys").alias("_at", "_key")).join(names, "_key").select("_row", "_at", "_name")
-    whole = None
-    while most > 1:
-        pairs = state.groupBy("_row", F.expr("_at div 2").cast("int").alias("_at")).agg(
+    most = rows.agg(F.max(F.size("_keys"))).first()[0] or 1
+    state = rows.select("_row", F.size("_keys").alias("_blocks"), F.posexplode("_keys").alias("_at", "_key")).join(names, "_key").select("_row", "_blocks", "_at", "_name")
+    state, done, width = cut(state), [], 1  # blocks that one name stands for
+    while True:
+        done.append(state.filter(F.col("_blocks") <= width).select("_row", "_name"))
+        if most <= width:
+            break
+        pairs = state.filter(F.col("_blocks") > width).groupBy("_row", "_blocks", F.expr("_at div 2").cast("int").alias("_at")).agg(
             F.max(F.when(F.col("_at") % 2 == 0, F.col("_name"))).alias("_a"),
             F.coalesce(F.max(F.when(F.col("_at") % 2 == 1, F.col("_name"))), F.lit(-1)).alias("_b"),
         )
         pairs = cut(pairs)
-        named = cut(_numbered(pairs.select("_a", "_b").distinct(), ["_a", "_b"]))
-        state = cut(pairs.join(named, ["_a", "_b"]).select("_row", "_at", "_name"))
-        most = (most + 1) // 2
-    whole = state.select("_row", "_name")
-    longer = longer.select("_row", "_id", "_sha", F.size("_keys").alias("_blocks"))
-    return out.unionByName(longer.join(whole, "_row").select("_row", "_id", "_sha", "_blocks", "_name"))
+        named = _numbered(pairs.select("_a", "_b").distinct(), ["_a", "_b"])
+        state = cut(pairs.join(named, ["_a", "_b"]).select("_row", "_blocks", "_at", "_name"))
+        width *= 2
+    return rows.select("_row", "_id", "_sha", F.size("_keys").alias("_blocks")).join(reduce(DataFrame.unionByName, done), "_row")
 
 
 def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", block_chars: int = BLOCK_CHARS) -> DataFrame:

@@ -37,3 +37,20 @@ def test_stage_keeps_one_row_of_each_text_and_all_columns(docs_of):
 
 def test_empty_table(docs_of):
     assert X.exact_duplicates(docs_of([])).count() == 0
+
+
+def test_names_do_not_depend_on_partitions(docs_of):
+    rows = [(k, "".join(chr(97 + (k * 7 + j * j) % 5) for j in range(k % 60))) for k in range(200)] * 2
+    df = docs_of(rows)
+    names = [sorted({(r._id, r._blocks, r._name) for r in X.block_names(df.repartition(n), block_chars=4).collect()}) for n in (1, 3, 7)]
+    assert names[0] == names[1] == names[2] and len(names[0]) == 200
+
+
+def test_very_long_texts_and_clashing_columns(docs_of):
+    long = "word and so on " * 60_000
+    rows = [(1, long), (2, long + "x"), (3, long.replace(" ", "\n")), (4, "short")]
+    df = docs_of(rows).selectExpr("doc_id", "text", "1 as _id", "2 as _text", "3 as _sha")
+    got = {r.doc_id: r.keep_id for r in X.exact_duplicates(df).collect()}
+    assert got == {1: 1, 2: 2, 3: 1, 4: 4}
+    out = X.drop_exact_duplicates(df)
+    assert out.columns == df.columns and sorted(r.doc_id for r in out.collect()) == [1, 2, 4]
