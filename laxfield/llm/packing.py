@@ -5,9 +5,9 @@ full windows are cut off first; its rest goes to the level where placing it leav
 of squared counts (a new window is one of the choices). Each task packs the rows of
 its own partition, so there is no shuffle, and its windows carry the task's partition number.
 
-When a task ends, or when the ids waiting in open windows exceed ``hold``, the pieces of the
-windows that are still open are strung together and cut to full windows; the
-remainder becomes windows whose lengths are powers of two, which need no padding.
+When a task ends, or when the ids waiting in open windows exceed ``hold``, the windows that are still
+open are filled up, the fullest first, with cuts of what the emptiest ones hold, so most
+documents stay where the rule placed them; the one left over becomes windows whose lengths are powers of two, which need no padding.
 
 Defined results: null text counts as empty and gives the end id alone; repeated rows are
 packed each; an empty table gives no pieces. The result depends on the order of rows
@@ -34,6 +34,7 @@ class SquaresPacker:
 
     def __init__(self, window: int = WINDOW, hold: int = 4_000_000):
         self.window, self.hold, self.waiting = window, hold, 0
+        self.moved = 0  # pieces, or parts of them, that the rule placed and that were moved afterwards
         self.count = np.zeros(window + 1, np.int64)
         self.open: dict[int, list[list]] = {}
 
@@ -76,25 +77,39 @@ class SquaresPacker:
         yield from self._string(True)
 
     def _string(self, last: bool):
-        pieces = [p for level in sorted(self.open, reverse=True) for window in self.open[level] for p in window]
-        total = sum(len(p[2]) for p in pieces)
+        """Fills the open windows from the fullest on with what the emptiest ones hold, so that most stay as they were placed."""
+        windows = [w for level in sorted(self.open) for w in self.open[level]]  # emptiest first
         self.open, self.waiting = {}, 0
         self.count[:] = 0
-        lengths = [self.window] * (total // self.window)
-        tail = total % self.window
-        lengths += [1 << b for b in range(tail.bit_length() - 1, -1, -1) if tail >> b & 1] if last else [tail] * bool(tail)
-        for length in lengths:
-            window, room = [], length
-            while room:
-                doc, start, ids = pieces.pop()
+        giver = 0
+        while giver < len(windows):
+            window = windows.pop()  # the fullest
+            room = self.window - sum(len(p[2]) for p in window)
+            while room and giver < len(windows):
+                doc, start, ids = windows[giver].pop()
+                self.moved += 1
                 window.append((doc, start, ids[:room]))
                 if len(ids) > room:
-                    pieces.append((doc, start + room, ids[room:]))
+                    windows[giver].append((doc, start + room, ids[room:]))
                 room -= min(room, len(ids))
-            if length < self.window and not last:
-                self.open[length], self.count[length], self.waiting = [window], 1, length
-            else:
+                giver += not windows[giver]
+            if not room:
                 yield window
+            elif not last:
+                level = self.window - room
+                self.open[level], self.count[level], self.waiting = [window], 1, level
+            else:  # windows whose lengths are powers of two need no padding
+                left = self.window - room
+                while left:
+                    length, part = 1 << (left.bit_length() - 1), []
+                    left -= length
+                    while length:
+                        doc, start, ids = window.pop()
+                        part.append((doc, start, ids[:length]))
+                        if len(ids) > length:
+                            window.append((doc, start + length, ids[length:]))
+                        length -= min(length, len(ids))
+                    yield part
 
 
 def _pack(path: str, end_id: int, window: int, with_ids: bool, keep: int):

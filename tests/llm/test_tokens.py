@@ -69,6 +69,19 @@ def test_packing_odd_rows(spark):
     assert packing.pack(spark.createDataFrame([], SCHEMA), P.path("word_bpe_49k.json")).count() == 0
 
 
+def test_most_documents_stay_where_the_rule_placed_them():
+    rng = np.random.default_rng(11)
+    for n, share in ((1000, 0.35), (20_000, 0.1)):
+        packer = packing.SquaresPacker()
+        sizes = np.minimum(rng.lognormal(6, 1.2, n).astype(int) + 1, 60_000)
+        closed = [w for k, size in enumerate(sizes) for w in packer.place(k, np.full(size, k, "<u4"))]
+        closed += list(packer.finish())
+        assert sum(len(p[2]) for w in closed for p in w) == sizes.sum()
+        full = [w for w in closed if sum(len(p[2]) for p in w) == 4096]
+        assert all((m := sum(len(p[2]) for p in w)) & (m - 1) == 0 for w in closed) and len(closed) - len(full) <= 12
+        assert packer.moved < share * n
+
+
 def test_level_choice_is_the_least_sum_of_squares():
     rng = np.random.default_rng(3)
     packer = packing.SquaresPacker(16)
