@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import heapq
 import tempfile
 import uuid
 
@@ -15,8 +16,8 @@ BROADCAST_ROWS = 2_000_000
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share, as ``spark.checkpoint.dir`` names it.
 
-    Only where the setting is absent (a local session in tests) a temporary folder
-    of this machine is used.
+    Only where the setting is absent in a local session, as in tests, a temporary folder
+    of this machine is used; on a cluster its executors couldn't see it.
     """
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
@@ -26,6 +27,8 @@ def shared_dir(spark: SparkSession) -> str:
         return named.rstrip("/")
     current = sc._jsc.sc().getCheckpointDir()
     if not current.isDefined():
+        if not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="laxfield-"))
         current = sc._jsc.sc().getCheckpointDir()
     return current.get().rstrip("/")
@@ -56,5 +59,23 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def text_of(name: str) -> Column:
-    return F.coalesce(F.col(name), F.lit(""))
+def smallest_hashes(rows: DataFrame, label: str, most: int) -> list[tuple]:
+    """(_id, label) of the ``most`` ids of each label with the smallest hash; few labels are assumed.
+
+    Counts first, then only ids below a hash that some half more than ``most`` should lie under come to the
+    driver, distinct; where that proves too few the bound is raised. So no task ranks all rows of a label.
+    """
+    rows = rows.select(F.col("_id"), F.col(label).alias("_label"))
+    count = {r["_label"]: r["count"] for r in rows.groupBy("_label").count().collect()}
+    share, found = {k: min(1.0, 1.5 * most / n) for k, n in count.items()}, {k: [] for k in count}
+    asked, h = set(count), F.xxhash64("_id")
+    while asked:
+        bound = rows.sparkSession.createDataFrame([(k, share[k]) for k in asked], rows.select("_label").schema.add("_share", "double"))
+        low = rows.join(F.broadcast(bound), "_label").filter(F.pmod(h, F.lit(1 << 40)) < F.col("_share") * (1 << 40))
+        for k in asked:
+            found[k] = []
+        for r in low.select("_id", "_label", F.pmod(h, F.lit(1 << 40)).alias("_h")).distinct().collect():
+            found[r["_label"]].append((r["_h"], r["_id"]))
+        asked = {k for k in asked if len(found[k]) < most and share[k] < 1}
+        share.update({k: min(1.0, 4 * share[k]) for k in asked})
+    return sorted((i, k) for k, v in found.items() for _, i in heapq.nsmallest(most, v))

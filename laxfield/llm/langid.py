@@ -21,11 +21,14 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import Window
+
+from laxfield.llm.common import smallest_hashes
 
 WINDOW, WIDTHS, FILTERS, EMBED = 256, (2, 3, 4), 8, 8
 PER_LANGUAGE, PER_TEXT = 800, 6
 UNKNOWN = "und"
+#: ``keep_identified`` rejects texts of so many characters or more whose score is below this one. Shorter texts say too little either way.
+LEAST_SCORE, SURE_FROM = 0.5, 64
 _LETTER = re.compile(r"[^\W\d_]").search
 
 
@@ -165,8 +168,7 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
     """Fits on at most ``per_language`` texts a language and ``per_text`` windows a text."""
     learn = F.lit(True) if learn is None else learn
     labelled = docs.filter(learn & F.col(lang_col).isNotNull() & F.col(id_col).isNotNull()).select(F.col(id_col).alias("_id"), F.col(lang_col).alias("_lang"))
-    order = Window.partitionBy("_lang").orderBy(F.xxhash64("_id"), "_id")
-    chosen = labelled.withColumn("_rank", F.row_number().over(order)).filter(F.col("_rank") <= per_language).select("_id", "_lang")
+    chosen = docs.sparkSession.createDataFrame(smallest_hashes(labelled, "_lang", per_language), labelled.schema)
     texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.col(lang_col).alias("_lang")).join(F.broadcast(chosen), ["_id", "_lang"])
 
     def cut_windows(batches):
@@ -204,8 +206,11 @@ def identify(docs: DataFrame, model: ByteCNN, id_col: str = "doc_id", text_col:
     return slim.mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
-def keep_identified(docs: DataFrame, model: ByteCNN, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Rows of ``docs`` that get a language; columns unchanged. The text passes through one task, without a join."""
+def keep_identified(docs: DataFrame, model: ByteCNN, id_col: str = "doc_id", text_col: str = "text", least: float = LEAST_SCORE, sure_from: int = SURE_FROM) -> DataFrame:
+    """Rows of ``docs`` whose language the network can tell; columns unchanged. The text passes through one task, without a join.
+
+    Gone are texts without a letter and, from ``sure_from`` characters on, those whose best language has a score below ``least``.
+    """
     schema = docs.schema
 
     def run(batches):
@@ -213,7 +218,8 @@ def keep_identified(docs: DataFrame, model: ByteCNN, id_col: str = "doc_id", tex
             at = batch.schema.get_field_index(text_col)
             for start in range(0, batch.num_rows, 256):
                 part = batch.slice(start, 256)
-                found = model.predict(part.column(at).to_pylist())
-                yield part.filter(pa.array([f[0] != UNKNOWN for f in found], pa.bool_()))
+                texts = part.column(at).to_pylist()
+                found = zip(texts, model.predict(texts))
+                yield part.filter(pa.array([lang != UNKNOWN and (sure >= least or len(t) < sure_from) for t, (lang, sure) in found], pa.bool_()))
 
     return docs.mapInArrow(run, schema)

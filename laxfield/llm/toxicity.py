@@ -7,6 +7,7 @@ n-grams whose ratio stands out against chance are kept, so the many neutral n-gr
 a long text can't add up. Fitted weights times ratios make one table; a score is
 the sum of the table over the distinct kept n-grams of the whole text.
 
+The counts are aggregated by Spark, and only kept n-grams of the training texts come to the driver.
 Training takes at most ``per_class`` labelled texts of each class (those with the smallest
 hash of their id); the bound is a parameter. Defined results: null counts as empty; an empty text has no
 n-gram and gets the score of the bias; without training rows of both classes every score
@@ -19,9 +20,12 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import Window
+
+from laxfield.llm.common import cut, smallest_hashes
 
 BITS, SIZES, PER_CLASS = 20, (3, 4, 5), 2500
+#: Texts that must hold a kept n-gram, and the least z value that sets its shares in the two classes apart.
+LEAST, APART = 4, 4.0
 
 
 def hashed(raw: bytes) -> np.ndarray:
@@ -41,12 +45,18 @@ def _raw(text: str | None) -> bytes:
     return (text or "").encode("utf-8", "replace").lower()
 
 
+def z_value(pos, neg, n1: int, n0: int):
+    """How far the smoothed shares lie apart, of arrays or columns."""
+    pooled = (pos + neg + 1) / (n1 + n0 + 2)
+    return ((pos + 1) / (n1 + 2) - (neg + 1) / (n0 + 2)) / (pooled * (1 - pooled) * (1 / n1 + 1 / n0)) ** 0.5
+
+
 class RatioClassifier:
     def __init__(self, table: np.ndarray | None = None, bias: float = -40.0):
         self.table, self.bias = table, bias
 
     @classmethod
-    def fit(cls, features: list[np.ndarray], y: np.ndarray, least: int = 4, apart: float = 4.0, steps: int = 400, rate: float = 0.5, penalty: float = 1e-3) -> RatioClassifier:
+    def fit(cls, features: list[np.ndarray], y: np.ndarray, least: int = LEAST, apart: float = APART, steps: int = 400, rate: float = 0.5, penalty: float = 1e-3) -> RatioClassifier:
         """``features``: the distinct n-grams of each text; ``least`` texts must hold an n-gram, ``apart`` is its least z value."""
         if not len(y) or y.min() == y.max():
             return cls()
@@ -54,10 +64,8 @@ class RatioClassifier:
         for f, label in zip(features, y):
             (pos if label else neg)[f] += 1
         n1, n0 = y.sum(), len(y) - y.sum()
-        p, q = (pos + 1) / (n1 + 2), (neg + 1) / (n0 + 2)
-        ratio = np.log(p / q)
-        pooled = (pos + neg + 1) / (n1 + n0 + 2)
-        z = (p - q) / np.sqrt(pooled * (1 - pooled) * (1 / n1 + 1 / n0))
+        ratio = np.log((pos + 1) / (n1 + 2) / ((neg + 1) / (n0 + 2)))
+        z = z_value(pos, neg, n1, n0)
         kept = np.flatnonzero((np.abs(z) >= apart) & (pos + neg >= least))
         if not len(kept):
             return cls(None, float(np.log(n1 / n0)))
@@ -93,8 +101,7 @@ class RatioClassifier:
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", learn: Column | None = None, per_class: int = PER_CLASS) -> RatioClassifier:
     learn = F.lit(True) if learn is None else learn
     known = labels.filter(learn & F.col(label_col).isin(0, 1) & F.col(id_col).isNotNull()).select(F.col(id_col).alias("_id"), F.col(label_col).cast("int").alias("_y")).distinct()
-    order = Window.partitionBy("_y").orderBy(F.xxhash64("_id"), "_id")
-    chosen = known.withColumn("_rank", F.row_number().over(order)).filter(F.col("_rank") <= per_class).select("_id", "_y")
+    chosen = docs.sparkSession.createDataFrame(smallest_hashes(known, "_y", per_class), known.schema)
     texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).cast("string").alias("_text")).join(F.broadcast(chosen), "_id")
 
     def features(batches):
@@ -103,7 +110,30 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
                 found = [np.unique(hashed(_raw(t))).astype("<u4").tobytes() for t in batch.column(2).to_pylist()]
                 yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.binary())], names=["_id", "_y", "_f"])
 
-    rows = texts.select(F.col("_id").cast("long").alias("_id"), "_y", "_text").mapInArrow(features, "_id long, _y int, _f binary").collect()
+    def counted(batches):
+        """Texts of this partition that hold each n-gram, by class."""
+        n = np.zeros((2, 1 << BITS), np.int32)
+        for batch in batches:
+            for y, f in zip(batch.column(1).to_pylist(), batch.column(2)):
+                n[y][np.frombuffer(f.as_buffer(), "<u4")] += 1
+        some = np.flatnonzero(n.any(0))
+        if len(some):
+            yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(n[1][some].astype(np.int64)), pa.array(n[0][some].astype(np.int64))], names=["_g", "_pos", "_neg"])
+
+    held = cut(texts.select(F.col("_id").cast("long").alias("_id"), "_y", "_text").mapInArrow(features, "_id long, _y int, _f binary"))
+    size = {r["_y"]: r["count"] for r in held.groupBy("_y").count().collect()}
+    if len(size) < 2:
+        return RatioClassifier()
+    sums = held.mapInArrow(counted, "_g long, _pos long, _neg long").groupBy("_g").agg(F.sum("_pos").alias("_pos"), F.sum("_neg").alias("_neg"))
+    apart = F.abs(z_value(F.col("_pos"), F.col("_neg"), size[1], size[0])) >= APART
+    kept = np.sort(np.array([r["_g"] for r in sums.filter(apart & (F.col("_pos") + F.col("_neg") >= LEAST)).select("_g").collect()], "<u4"))
+
+    def of_kept(batches):
+        for batch in batches:
+            found = [np.intersect1d(np.frombuffer(f.as_buffer(), "<u4"), kept).astype("<u4").tobytes() for f in batch.column(2)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.binary())], names=["_id", "_y", "_f"])
+
+    rows = held.mapInArrow(of_kept, "_id long, _y int, _f binary").collect()  # at most per_class texts of each class, kept n-grams only
     rows.sort(key=lambda r: (r["_id"], r["_y"], bytes(r["_f"])))
     return RatioClassifier.fit([np.frombuffer(bytes(r["_f"]), "<u4") for r in rows], np.array([r["_y"] for r in rows], int))
 

@@ -90,3 +90,31 @@ def test_toxicity_odd_rows(spark):
     assert len(got) == 205 and by[502] > 0.5 and by[None] > 0.5 and by[500] == by[501] < 0.5 and by[1] < 0.5 < by[8]
     assert toxicity.score(docs, toxicity.train(docs, labels.limit(0))).filter("score > 0.01").count() == 0
     assert toxicity.score(docs.limit(0), model).count() == 0
+
+
+def test_smallest_hashes_are_those_of_a_full_ranking(spark):
+    from pyspark.sql import functions as F
+
+    from laxfield.llm.common import smallest_hashes
+
+    rows = [(k, "a") for k in range(3000)] + [(k, "b") for k in range(20)] + [(7, "a")] * 2000 + [(9, "c")] * 500
+    df = spark.createDataFrame(rows, "_id long, _y string")
+    ranked = df.distinct().withColumn("h", F.pmod(F.xxhash64("_id"), F.lit(1 << 40))).orderBy("h", "_id").collect()
+    want = sorted((r._id, y) for y in "abc" for r in [x for x in ranked if x._y == y][:100])
+    assert smallest_hashes(df, "_y", 100) == want and smallest_hashes(df.limit(0), "_y", 100) == []
+
+
+def test_language_stage_follows_the_network(spark):
+    """A text of four languages in turn goes, one language stays; with a network that knows nothing, all long texts go."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").dropna()
+    model = langid.train(docs)
+    by = {r.lang: r.text for r in docs.filter("n_chars between 2000 and 4000").orderBy("doc_id").collect()}
+    pure = [(k, t) for k, t in enumerate(by.values())]
+    parts = [t.encode()[a : a + 253].decode("utf-8", "replace") for a in range(0, 1012, 253) for t in by.values()]
+    mixed = [(100, "".join(parts)), (101, "".join(parts[::-1]))]
+    df = spark.createDataFrame(pure + mixed, "doc_id long, text string")
+    kept = {r.doc_id for r in langid.keep_identified(df, model, least=0.9).collect()}
+    assert kept == {k for k, _ in pure}
+    blank = langid.ByteCNN(model.languages)
+    blank.out[:] = 0
+    assert langid.keep_identified(df, blank).count() == 0
