@@ -4,13 +4,14 @@ A fingerprint has bit b set if more than half of the hashes of the document's wo
 shingles have it. Fingerprints within a small Hamming radius are linked; a
 component of the link graph is one group of near copies.
 
-Search: the 64 bits are cut into four blocks of 16. Two fingerprints that differ in at
-most two bits agree on at least two of the blocks, so each distinct fingerprint goes to
-the six shards named by a pair of blocks and their bits, and every link lies
+Search: the 64 bits are cut into blocks, one more than the radius. Two fingerprints within the
+radius agree on at least one block, so each distinct fingerprint goes to one shard for each
+block, named by the first bits of that block, as many as make shards of about a thousand fingerprints; every link lies
 inside one shard. In each shard a BK-tree is grown (children keyed by the integer
 distance to their parent) and searched by the shard's own fingerprints, following only edges
 whose key differs from the node's distance by the radius or less. Trees stay in the task
 that owns their shards: all trees together grow with the corpus, so they can't be broadcast.
+A task reads its shards in order and holds a few at a time.
 
 A shard hands on one edge from each member to the smallest of its local component, never
 all pairs; components over shards come from alternating large-star and small-star
@@ -23,7 +24,8 @@ whole sequence. Repeated rows keep their rows. Null ids take part, as the larges
 
 from __future__ import annotations
 
-from itertools import combinations, islice
+import math
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -156,15 +158,8 @@ def _local_components(n: int, links) -> np.ndarray:
     return up
 
 
-def _shard_edges(radius: int):
-    def run(batches):
-        parts = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches if b.num_rows]
-        if not parts:
-            return
-        fp, shard = (np.concatenate(x) for x in zip(*parts))
-        parts.clear()
-        order = np.argsort(shard)
-        fp, shard = fp[order], shard[order]
+def _shard_edges(radius: int, at_once: int = 1 << 16):
+    def edges(fp: np.ndarray, shard: np.ndarray):
         same = shard[1:] == shard[:-1]
         many = np.r_[False, same] | np.r_[same, False]  # a shard of one has no links
         fp, shard = fp[many].view(np.uint64), shard[many]
@@ -173,30 +168,39 @@ def _shard_edges(radius: int):
         order = np.lexsort((fp, shard))
         fp, shard = fp[order], shard[order]
         up = _local_components(len(fp), BKForest(shard, fp).links(radius))
-        signed = fp.view(np.int64)
         own = up != np.arange(len(fp))
         if own.any():
+            signed = fp.view(np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(signed[own]), pa.array(signed[up[own]])], names=["_a", "_b"])
 
+    def run(batches):
+        fp, shard = np.zeros(0, np.int64), np.zeros(0, np.int64)
+        for batch in batches:  # sorted by shard
+            fp, shard = np.r_[fp, batch.column(0).to_numpy()], np.r_[shard, batch.column(1).to_numpy()]
+            whole = np.searchsorted(shard, shard[-1]) if len(shard) >= at_once else 0  # the last shard may go on
+            if whole:
+                yield from edges(fp[:whole], shard[:whole])
+                fp, shard = fp[whole:], shard[whole:]
+        yield from edges(fp, shard)
+
     return run
 
 
-def fingerprint_links(distinct: DataFrame, radius: int = RADIUS, family: Column | None = None) -> DataFrame:
+def fingerprint_links(distinct: DataFrame, radius: int = RADIUS, family: Column | None = None, in_shard: int = 1000) -> DataFrame:
     """Edges (_a, _b) between distinct fingerprints that keep the components of all links within ``radius``.
 
-    The bits are cut into two blocks more than ``radius`` (three at least), so linked fingerprints agree on two of them.
-    Only fingerprints of the same ``family`` meet.
+    Only fingerprints of the same ``family`` meet. ``in_shard`` is the mean size of a shard, unless the blocks have too few bits for it; it doesn't change the links.
     """
     family = F.lit(0) if family is None else family
-    blocks = max(3, radius + 2)
+    blocks = radius + 1
     ends = [64 * k // blocks for k in range(blocks + 1)]
-    part = [F.shiftrightunsigned("_fp", a).bitwiseAND(F.lit((1 << (b - a)) - 1)) for a, b in zip(ends, ends[1:])]
-    shards = []  # one integer a shard: the two blocks in the lower 44 bits (of three blocks or more), family and pair above
-    for n, (j, k) in enumerate(combinations(range(blocks), 2)):
-        bits = F.shiftleft(part[j], ends[k + 1] - ends[k]).bitwiseOR(part[k])
-        shards.append(F.shiftleft((family * 1000 + F.lit(n)).cast("long"), 44).bitwiseOR(bits))
+    bits = min(64 // blocks, max(0, math.ceil(math.log2(max(1, distinct.count()) / in_shard))))
+    shards = []  # one integer a shard: the bits below, family and block above
+    for n, a in enumerate(ends[:-1]):
+        of = F.shiftrightunsigned("_fp", a).bitwiseAND(F.lit((1 << bits) - 1))
+        shards.append(F.shiftleft((family * 1000 + F.lit(n)).cast("long"), 44).bitwiseOR(of))
     rows = distinct.select("_fp", F.explode(F.array(*shards)).alias("_shard"))
-    return rows.repartition("_shard").mapInArrow(_shard_edges(radius), "_a long, _b long")
+    return rows.repartition("_shard").sortWithinPartitions("_shard").mapInArrow(_shard_edges(radius), "_a long, _b long")
 
 
 def components(edges: DataFrame, most: int = 60) -> DataFrame:
@@ -288,7 +292,7 @@ def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
     fps = cut(words.mapInArrow(_word_fingerprints(families, SEED), "_id long, _fps array<long>"))
     each = fps.select("_id", F.posexplode("_fps").alias("_family", "_fp"))
     distinct = cut(each.groupBy("_family", "_fp").agg(F.count(F.lit(1)).alias("_n")))
-    edges = cut(fingerprint_links(distinct, radius, F.col("_family")).distinct())
+    edges = cut(fingerprint_links(distinct, radius, F.col("_family"), 100).distinct())
     heads = edges.select(F.col("_b").alias("_fp"), F.col("_b").alias("_group"))
     alike = distinct.filter("_n > 1").select("_fp", F.col("_fp").alias("_group"))
     member = cut(edges.toDF("_fp", "_group").unionByName(heads).unionByName(alike).distinct())

@@ -82,3 +82,28 @@ def test_odd_rows(docs_of):
     assert by[3].component_id == by[4].component_id == by[None].component_id == 3
     assert by[5].fingerprint != by[6].fingerprint
     assert S.near_duplicate_groups(docs_of([])).count() == 0
+
+
+def test_shards_of_any_size_give_the_same_links(spark):
+    rng = random.Random(4)
+    base = [rng.getrandbits(64) for _ in range(150)]
+    fps = sorted({b ^ sum(1 << k for k in rng.sample(range(64), rng.randrange(6))) for b in base for _ in range(6)})
+    signed = [int(np.uint64(x).astype(np.int64)) for x in fps]
+    df = spark.createDataFrame([(x,) for x in signed], "_fp long")
+    for radius in (2, 4):
+        want = brute_roots(signed, fps, radius)
+        for in_shard in (4, 100_000):
+            roots = {r._node: r._root for r in S.components(S.fingerprint_links(df, radius, in_shard=in_shard)).collect()}
+            assert {k: roots.get(k, k) for k in signed} == {k: roots.get(want[k], want[k]) for k in signed}
+            assert len({roots.get(k, k) for k in signed}) == len(set(want.values()))
+
+
+def test_shards_are_read_a_few_at_a_time():
+    import pyarrow as pa
+
+    fp = np.arange(4000, dtype=np.int64)
+    rows = [pa.RecordBatch.from_arrays([pa.array(fp[a : a + 300]), pa.array(fp[a : a + 300] // 500)], names=["_fp", "_shard"]) for a in range(0, 4000, 300)]
+    edges = [(a, b) for part in S._shard_edges(2, at_once=600)(iter(rows)) for a, b in zip(part.column(0).to_pylist(), part.column(1).to_pylist())]
+    assert all(a // 500 == b // 500 for a, b in edges)
+    want = [(a, b) for part in S._shard_edges(2)(iter(rows)) for a, b in zip(part.column(0).to_pylist(), part.column(1).to_pylist())]
+    assert edges == want and len(edges) > 3900
