@@ -68,6 +68,14 @@ def transfer_cooccur(terms: DataFrame) -> DataFrame:
     return both.groupBy("want_attr", "have_attr").agg(F.avg(F.coalesce(F.col("n") / F.col("m"), F.lit(0.0))).alias("p"), F.count(F.lit(1)).alias("support"))
 
 
+def transfer_names(terms: DataFrame, left: str, right: str, least: float = 0.5) -> DataFrame:
+    """(want_attr, have_attr, p) from the names alone, one less the share of letters to edit: the back-up where no twins are known."""
+    a = terms.select("source", "attr").distinct()
+    want, have = (a.filter(F.col("source") == s).select(F.col("attr").alias(c)) for s, c in ((left, "want_attr"), (right, "have_attr")))
+    p = 1 - F.levenshtein("want_attr", "have_attr") / F.greatest(F.length("want_attr"), F.length("have_attr"))
+    return want.crossJoin(F.broadcast(have)).select("want_attr", "have_attr", p.alias("p")).filter(F.col("p") >= least)  # names of two schemas
+
+
 def link_report(links: DataFrame, belief: dict[int, float], transfer: DataFrame, top: int | None = None) -> DataFrame:
     """Confidence beside probability, the two rankings of a link."""
     c = links.sparkSession.createDataFrame([(int(k), float(v)) for k, v in belief.items()], "link_id int, c double")

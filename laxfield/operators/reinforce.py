@@ -41,6 +41,35 @@ def score_twins(evidence: DataFrame, links: dict[int, float], scale: float | Non
     return raw.select("pair_id", (F.col("d") / F.lit(float(scale))).alias("d")), float(scale)
 
 
+def reinforce_matrix(s: np.ndarray, c0: float = 0.5, tol: float = 1e-12, max_iter: int = 200) -> tuple[np.ndarray, np.ndarray, float, int]:
+    """(links, twins, scale, rounds) of an evidence matrix (pairs by links) that fits the driver, such as a sweep's."""
+    c, rounds = np.full(s.shape[1], c0), 0
+    for rounds in range(1, max_iter + 1):
+        d = s @ c
+        new = s.T @ (d / _norm(d, "max"))
+        new = new / _norm(new, "max")
+        change = float(np.abs(new - c).max()) if len(c) else 0.0
+        c = new
+        if change < tol:
+            break
+    d = s @ c
+    return c, d / _norm(d, "max"), _norm(d, "max"), rounds
+
+
+def two_means_of(x: np.ndarray, max_iter: int = 50) -> tuple[float, float, float]:
+    """``two_means`` of values on the driver."""
+    if not len(x):
+        return 0.0, 0.0, 0.0
+    a, b = float(x.max()), float(x.min())
+    for _ in range(max_iter):
+        up = np.abs(x - a) <= np.abs(x - b)
+        new = (float(x[up].mean()) if up.any() else a, float(x[~up].mean()) if (~up).any() else b)
+        if new == (a, b):
+            break
+        a, b = new
+    return a, b, (a + b) / 2
+
+
 def reinforce(evidence: DataFrame, c0: float | dict[int, float] = 0.5, norm: str = "max", tol: float = 1e-12, max_iter: int = 200, engine: str = "gram", activation: Callable[[Column], Column] | None = None) -> Beliefs:
     """Weighted iteration from ``c0``; beliefs are rescaled in each half round.
 

@@ -183,6 +183,13 @@ confirmed AS MATERIALIZED (
     )
 )"""
 )
+ALL_TWINS = (
+    COSINE.replace(" LIMIT 1000", "").replace("norms", "all_norms").replace("samp", "all_left").replace("lw AS M", "all_lw AS M").replace("FROM lw", "FROM all_lw").replace("rw AS M", "all_rw AS M").replace("JOIN rw", "JOIN all_rw").replace("cosine AS", "all_cosine AS")
+    + ", all_pairs AS MATERIALIZED (SELECT row_number() OVER (ORDER BY l_id, r_id) AS pair_id, l_id, r_id FROM all_cosine)"
+    + shares("all_pairs", "y")
+    + """, yd AS (SELECT pair_id, sum(share * h * c) / (SELECT max(x) FROM rawd) AS d FROM ysh JOIN scaled ON source = have_source AND attr = have_attr JOIN belief_links USING (link_id) GROUP BY pair_id),
+all_twins AS (SELECT l_id, r_id, d FROM all_pairs JOIN yd USING (pair_id), means WHERE d > threshold)"""
+)
 TRANSFER = (
     shares("confirmed", "t")
     + """, tp AS MATERIALIZED (
@@ -193,11 +200,11 @@ transfer AS MATERIALIZED (SELECT want_attr, have_attr, p FROM report WHERE want_
 )
 
 
-def asks(attrs: tuple[str, ...], entities: int = 143) -> str:
+def asks(attrs: tuple[str, ...], entities: int = 143, most: int = 3, subsets: list | None = None) -> str:
     from itertools import combinations
 
-    subsets = [s for n in range(1, len(attrs) + 1) for s in combinations(attrs, n)]
-    shape = ", ".join(f"({t}, {n}, '{a}')" for t, s in enumerate(subsets) for n in (1, 2, 3) for a in s)
+    subsets = subsets or [s for n in range(1, len(attrs) + 1) for s in combinations(attrs, n)]
+    shape = ", ".join(f"({t}, {n}, '{a}')" for t, s in enumerate(subsets) for n in range(1, most + 1) for a in s)
     names = ", ".join(f"'{a}'" for a in attrs)
     return f""", picked AS MATERIALIZED (
     SELECT l_id, intended_id, row_number() OVER (ORDER BY md5(l_id), l_id) AS e FROM (
@@ -209,11 +216,11 @@ def asks(attrs: tuple[str, ...], entities: int = 143) -> str:
 ), shape(t, n_terms, attr) AS (VALUES {shape}),
 asks AS MATERIALIZED (
     SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY attr, term) AS pred_idx, attr, term, intended_id, n_terms
-    FROM (SELECT ((e - 1) * {len(subsets)} + t) * 3 + n_terms AS query_id, attr, term, intended_id, n_terms FROM pick JOIN shape USING (attr) WHERE r <= n_terms)
+    FROM (SELECT ((e - 1) * {len(subsets)} + t) * {most} + n_terms AS query_id, attr, term, intended_id, n_terms FROM pick JOIN shape USING (attr) WHERE r <= n_terms)
 )"""
 
 
-def onepass(workload: str = "asks", transfer: str = "transfer", terms: str = "rterms", identity: bool = False, soft: float | None = None, out: str = "answers", top: int | None = 100) -> str:
+def onepass(workload: str = "asks", transfer: str = "transfer", terms: str = "rterms", identity: bool = False, soft: float | None = None, out: str = "answers", top: int | None = 100, wide_from: str = "") -> str:
     own = f" UNION ALL SELECT query_id, pred_idx, attr, term, 1.0 FROM {workload}" if identity else ""
     score, keep = ("product(p)", "WHERE met = k") if soft is None else (f"product(p) * power({soft}, max(k) - count(*))", "")
     body = f"""SELECT query_id, entity_id, round(p, 9) AS p FROM (
@@ -223,7 +230,7 @@ def onepass(workload: str = "asks", transfer: str = "transfer", terms: str = "rt
     ) {keep}"""
     cut = f"WHERE rank <= {top}" if top else ""
     return f""", {out}_wide AS MATERIALIZED (
-    SELECT query_id, pred_idx, have_attr AS attr, term, p FROM {workload} JOIN {transfer} ON attr = want_attr{own}
+    SELECT query_id, pred_idx, have_attr AS attr, term, p FROM {workload} JOIN {wide_from or transfer} {transfer if wide_from else ""} ON attr = want_attr{own}
 ), {out}_need AS (SELECT query_id, count(DISTINCT pred_idx) AS k FROM {workload} GROUP BY query_id),
 {out} AS MATERIALIZED (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY p DESC, entity_id) AS rank FROM ({body})) {cut})"""
 
@@ -245,7 +252,13 @@ kanswers AS MATERIALIZED (
     ) WHERE rank <= 100
 )"""
 
-CATALOG = {"ORD": (ORD, "ledger", "shop"), "DOC": (DOC, "archive", "feed"), "WEB": (WEB, "site", "text")}
+PARTY = """vals AS (
+    SELECT 'ledger' AS source, 'customer' AS etype, 'LC' || c_custkey AS entity_id, unnest(['name', 'market', 'country']) AS attr, unnest([c_name, c_mktsegment, n_name]) AS value FROM customer JOIN nation ON c_nationkey = n_nationkey
+    UNION ALL SELECT 'ledger', 'supplier', 'LS' || s_suppkey, unnest(['name', 'country']), unnest([s_name, n_name]) FROM supplier JOIN nation ON s_nationkey = n_nationkey
+    UNION ALL SELECT 'shop', 'customer', 'SC' || c_custkey, unnest(['label', 'segment', 'home']), unnest([c_name, c_mktsegment, n_name]) FROM customer JOIN nation ON c_nationkey = n_nationkey
+    UNION ALL SELECT 'shop', 'supplier', 'SS' || s_suppkey, unnest(['label', 'home']), unnest([s_name, n_name]) FROM supplier JOIN nation ON s_nationkey = n_nationkey
+), truth AS (SELECT 'LC' || c_custkey AS l_id, 'SC' || c_custkey AS r_id FROM customer UNION ALL SELECT 'LS' || s_suppkey, 'SS' || s_suppkey FROM supplier)"""
+CATALOG = {"PARTY": (PARTY, "ledger", "shop"), "ORD": (ORD, "ledger", "shop"), "DOC": (DOC, "archive", "feed"), "WEB": (WEB, "site", "text")}
 PREP = LINKS + WEIGHTS + COSINE + RANDOM + TWINS + ENTROPY + EVIDENCE
 LEARN = PREP + rounds() + means()
 FULL = LEARN + EXPAND + TRANSFER

@@ -81,17 +81,33 @@ class Engine:
         self.trace.joins_run += len(parts) - 1
         return reduce(lambda a, b: a.join(b, "entity_id", "left_semi"), parts)
 
+    def pieces_of(self, preds: tuple[Predicate, ...], var: str) -> list[frozenset[Predicate]]:
+        """The conjuncts on ``var``: a containment by itself, a relationship with all that is asked of the entity it leads to."""
+        out = []
+        for p in preds:
+            if p.var == var:
+                out.append(frozenset([p]) if isinstance(p, Contains) else frozenset([p]).union(*self.pieces_of(preds, p.other)))
+        return out
+
+    def _piece(self, piece: frozenset[Predicate], var: str) -> DataFrame:
+        head = next(p for p in piece if p.var == var)
+        if isinstance(head, Contains):
+            return self.select_attr(head)
+        self.trace.joins_run += 1
+        inner = self.run_variant(head.other, tuple(sorted(piece - {head}, key=repr))).withColumnRenamed("entity_id", "target_id")
+        return self.relations.filter(F.col("rel") == head.rel).join(inner, "target_id", "left_semi").select("entity_id").distinct()
+
     def run_variant(self, target: str, preds: tuple[Predicate, ...]) -> DataFrame:
-        """Ids of the entities that meet the predicates of one variant."""
-        flat = all(isinstance(p, Contains) and p.var == target for p in preds)
-        if self.cache is None or not flat:
+        """Ids of the entities that meet the predicates of one variant; selections, joins and relationships that were met before are taken from the cache."""
+        if self.cache is None:
             return self._ids(preds, target)
-        wanted = frozenset(preds)
-        cover = plan_cover(wanted, self.cache.pieces)
+        atoms = self.pieces_of(preds, target)
+        wanted = frozenset().union(*atoms)
+        cover = plan_cover(wanted, [k for k in self.cache.pieces if any(p.var == target for p in k)])
         self.trace.cache_hits += len(cover)
-        left = sorted(wanted - frozenset().union(*cover) if cover else wanted)
+        held = frozenset().union(*cover) if cover else frozenset()
         parts = [(c, self.cache.get(c)) for c in cover]
-        parts += [(frozenset([p]), self.cache.put(frozenset([p]), self.select_attr(p))) for p in left]
+        parts += [(a, self.cache.put(a, self._piece(a, target))) for a in sorted(set(atoms), key=lambda a: sorted(map(repr, a))) if not a <= held]
         key, ids = parts[0]
         for other, more in parts[1:]:
             self.trace.joins_run += 1
@@ -99,6 +115,19 @@ class Engine:
             ids = self.cache.put(key, ids.join(more, "entity_id", "left_semi"))
         return ids
 
+    def answers(self, ask: Ask, transfer: Transfer, order: str = "best", **lattice) -> DataFrame:
+        """(entity_id, p) of every answer as a table: all variants in one plan, nothing on the driver but the variants."""
+        frames = [ids.select("entity_id", F.lit(p).alias("p")) for _, p, ids in self.search_iter(ask, transfer, order, **lattice)]
+        return reduce(DataFrame.unionByName, frames).groupBy("entity_id").agg(F.max("p").alias("p")) if frames else self.terms.limit(0).select("entity_id", F.lit(0.0).alias("p"))
+
+    def listing(self, ask: Ask, transfer: Transfer, order: str = "best", **lattice) -> tuple[list[tuple], DataFrame]:
+        """([(variant, p)], (place, entity_id)): every variant with its own answer, the answers as a table."""
+        seen, frames = [], []
+        for preds, p, ids in self.search_iter(ask, transfer, order, **lattice):
+            frames.append(ids.select(F.lit(len(seen)).alias("place"), "entity_id"))
+            seen.append((preds, p))
+        return seen, reduce(DataFrame.unionByName, frames) if frames else self.terms.limit(0).select(F.lit(0).alias("place"), "entity_id")
+
     def variants(self, lattice: VariantLattice, order: str = "best") -> list | Iterator:
         if order == "best":
             return iter(lattice)
@@ -119,7 +148,7 @@ class Engine:
             yield preds, p, self.run_variant(ask.target, preds)
 
     def search(self, ask: Ask, transfer: Transfer, k: int | None = 10, order: str = "best", max_variants: int | None = None, truncate: bool = True, batch: int = 1, explain: bool = False, **lattice) -> list[tuple]:
-        """[(entity_id, p, variant)] of the best variant of each entity; stops once k are found.
+        """[(entity_id, p, variant)] of the best variant of each entity; stops once k are found (``answers`` is for all of them).
 
         ``batch`` variants share one job. ``explain``: every variant with its own answer, as [(variant, p, ids)].
         A search stops on the driver, so k is meant for a screen of answers.

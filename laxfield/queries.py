@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -20,7 +21,7 @@ from laxfield.plans.ask import Ask, Contains, parse_ask
 from laxfield.plans.execute import Engine
 from laxfield.plans.lattice import VariantLattice
 from laxfield.sources.catalogs import DATES, load, order_base, order_links, page_fields, party_values
-from laxfield.workloads import compare_search, local, run_of
+from laxfield.workloads import ASK_ATTRS, compare_search, five_asks, local, run_of, sweep
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -339,45 +340,26 @@ def transfer_both_present(spark, d):
     return Q.transfer_attr(run.confirmed, run.links, run.terms, run.left, run.right, "both_present").select("link_id", r6("p"), "support")
 
 
-_OB = """, pbag AS (SELECT source, etype, entity_id, term, sum(tf) AS tf FROM pterms GROUP BY ALL), pdf AS (SELECT etype, term, count(*) AS df FROM pbag GROUP BY ALL),
-pn AS (SELECT etype, CAST(count(DISTINCT entity_id) AS DOUBLE) AS n FROM pterms GROUP BY etype),
-pw AS MATERIALIZED (SELECT source, etype, entity_id, term, tf * ln(n / df) AS w FROM pbag JOIN pdf USING (etype, term) JOIN pn USING (etype) WHERE df <= 100),
-pnorm AS (SELECT entity_id, sqrt(sum(w * w)) AS norm FROM pw GROUP BY entity_id),
-ob AS MATERIALIZED (SELECT l_id, r_id, d FROM (SELECT l_id, r_id, d, row_number() OVER (PARTITION BY l_id ORDER BY d DESC, r_id) AS k FROM (
-    SELECT x.l_id, x.r_id, round(dot / (a.norm * b.norm), 9) AS d FROM (
-        SELECT a.entity_id AS l_id, b.entity_id AS r_id, sum(a.w * b.w) AS dot FROM pw a JOIN pw b USING (etype, term) WHERE a.source = 'ledger' AND b.source = 'shop' GROUP BY ALL
-    ) x JOIN pnorm a ON a.entity_id = x.l_id JOIN pnorm b ON b.entity_id = x.r_id)) WHERE k = 1)"""
+_OB = ", ob AS MATERIALIZED (" + O.sql("PARTY", O.LEARN + O.ALL_TWINS, "SELECT l_id, r_id, d FROM all_twins") + ")"
 
 
 def _ob_twins(spark, d) -> DataFrame:
-    """The best partner of each customer and supplier, found before the orders that lead to them."""
-    terms = model.to_terms(party_values(spark, d))
-    bag = terms.groupBy("source", "etype", "entity_id", "term").agg(F.sum("tf").alias("tf"))
-    df = bag.groupBy("etype", "term").agg(F.count(F.lit(1)).alias("df"))
-    n = terms.groupBy("etype").agg(F.count_distinct("entity_id").cast("double").alias("n"))
-    w = bag.join(df.filter("df <= 100"), ["etype", "term"]).join(F.broadcast(n), "etype").withColumn("w", F.col("tf") * F.log(F.col("n") / F.col("df"))).persist()
-    norm = w.groupBy("entity_id").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
-    l = w.filter("source = 'ledger'").select("etype", "term", F.col("entity_id").alias("l_id"), F.col("w").alias("a"))
-    r = w.filter("source = 'shop'").select("etype", "term", F.col("entity_id").alias("r_id"), F.col("w").alias("b"))
-    dot = l.join(r, ["etype", "term"]).groupBy("l_id", "r_id").agg(F.sum(F.col("a") * F.col("b")).alias("dot"))
-    dot = dot.join(norm.select(F.col("entity_id").alias("l_id"), F.col("norm").alias("na")), "l_id").join(norm.select(F.col("entity_id").alias("r_id"), F.col("norm").alias("nb")), "r_id")
-    best = Window.partitionBy("l_id").orderBy(F.desc("d"), "r_id")
-    scored = dot.select("l_id", "r_id", F.round(F.col("dot") / (F.col("na") * F.col("nb")), 9).alias("d"))
-    return scored.withColumn("k", F.row_number().over(best)).filter("k = 1").select("l_id", "r_id", "d")
+    """Twins among the customers and suppliers that orders lead to, by a run of their own, found before the orders."""
+    return run_of(spark, d, "PARTY").all_twins
 
 
 def _rel_transfer(pairs: str) -> str:
     return f""", rl_ AS (SELECT pair_id, rel AS want_rel, target_id AS lt FROM {pairs} JOIN lk ON entity_id = l_id AND source = '{{L}}'),
 rr_ AS MATERIALIZED (SELECT pair_id, rel AS have_rel, target_id AS rt FROM {pairs} JOIN lk ON entity_id = r_id AND source = '{{R}}'),
 rsz AS (SELECT pair_id, have_rel, count(DISTINCT rt) AS m FROM rr_ GROUP BY ALL),
-rmet AS (SELECT pair_id, want_rel, have_rel, count(DISTINCT rt) AS n FROM rr_ JOIN (SELECT l_id AS lt, r_id AS rt FROM ob WHERE d > 0.5) USING (rt) JOIN rl_ USING (pair_id, lt) GROUP BY ALL),
+rmet AS (SELECT pair_id, want_rel, have_rel, count(DISTINCT rt) AS n FROM rr_ JOIN (SELECT l_id AS lt, r_id AS rt FROM ob) USING (rt) JOIN rl_ USING (pair_id, lt) GROUP BY ALL),
 relp AS MATERIALIZED (SELECT want_rel, have_rel, sum(n / m) / (SELECT count(*) FROM {pairs}) AS p FROM rmet JOIN rsz USING (pair_id, have_rel) GROUP BY ALL)"""
 
 
 @query(O.sql("ORD", O.FULL + _REL + _OB + _rel_transfer("confirmed"), "SELECT want_rel, have_rel, round(p, 6) AS p FROM relp"))
 def transfer_rel(spark, d):
     run = run_of(spark, d)
-    return Q.transfer_rel(run.confirmed, order_links(spark, d), _ob_twins(spark, d), run.left, run.right, 0.5).select("want_rel", "have_rel", r6("p"))
+    return Q.transfer_rel(run.confirmed, order_links(spark, d), _ob_twins(spark, d), run.left, run.right).select("want_rel", "have_rel", r6("p"))
 
 
 _TRAIN = ", trained AS MATERIALIZED (SELECT row_number() OVER (ORDER BY l_id) AS pair_id, l_id, r_id FROM truth WHERE substr(md5(l_id), 1, 1) < '8')"
@@ -393,7 +375,7 @@ def _train_truth(run) -> DataFrame:
 @query(O.sql("ORD", _TRAIN + _REL + _OB + _rel_transfer("trained"), "SELECT want_rel, have_rel, round(p, 6) AS p FROM relp"))
 def ord_relations(spark, d):
     run = run_of(spark, d)
-    return Q.transfer_rel(_train_truth(run), order_links(spark, d), _ob_twins(spark, d), run.left, run.right, 0.5).select("want_rel", "have_rel", r6("p"))
+    return Q.transfer_rel(_train_truth(run), order_links(spark, d), _ob_twins(spark, d), run.left, run.right).select("want_rel", "have_rel", r6("p"))
 
 
 def _cooccur(where: str) -> str:
@@ -531,8 +513,8 @@ def search_best_first(spark, d):
     run = run_of(spark, d)
     b, g, _ = _two(run)
     ask = Ask("e", (Contains("e", "buyer", b), Contains("e", "goods", g)))
-    found = Engine(run.right_terms).search(ask, _lattice_links(run, "buyer", "goods"), k=None, batch=8, absent=frozenset(("buyer", "goods")))
-    return spark.createDataFrame([(e, round(p, 6)) for e, p, _ in found], "entity_id string, p double")
+    found = Engine(run.right_terms).answers(ask, _lattice_links(run, "buyer", "goods"), absent=frozenset(("buyer", "goods")))
+    return found.select("entity_id", r6("p"))
 
 
 @query(O.sql("ORD", O.FULL + O.RTERMS + _TWO, """, hit AS (SELECT have_attr, two.attr, entity_id, p FROM two JOIN transfer ON want_attr = two.attr JOIN rterms r ON r.attr = have_attr AND r.term = two.term)
@@ -543,24 +525,31 @@ def case_two_attrs(spark, d):
     run = run_of(spark, d)
     b, g, want = _two(run)
     ask = Ask("e", (Contains("e", "buyer", b), Contains("e", "goods", g)))
-    listing = Engine(run.right_terms).search(ask, _lattice_links(run, "buyer", "goods"), k=None, batch=8, explain=True, absent=frozenset(("buyer", "goods")))
-    rows = [(v[0].attr, v[1].attr, round(p, 6), len(ids), int(want in ids)) for v, p, ids in listing if ids]
-    return spark.createDataFrame(rows, "buyer_on string, goods_on string, p double, n long, intended int")
+    variants, found = Engine(run.right_terms).listing(ask, _lattice_links(run, "buyer", "goods"), absent=frozenset(("buyer", "goods")))
+    names = spark.createDataFrame([(k, *(x.attr for x in v), round(p, 6)) for k, (v, p) in enumerate(variants)], "place int, buyer_on string, goods_on string, p double")
+    count = found.groupBy("place").agg(F.count(F.lit(1)).alias("n"), F.max((F.col("entity_id") == want).cast("int")).alias("intended"))
+    return names.join(count, "place").drop("place")
 
 
-_ONE = """, w1 AS MATERIALIZED (SELECT term FROM (SELECT term, min(entity_id) AS e FROM terms WHERE source = '{L}' AND attr = 'article' AND entity_id = 'P0' GROUP BY term) ORDER BY md5(term), term LIMIT 2)"""
+_ONE = """, fst AS (SELECT l_id AS i FROM (SELECT l_id, count(DISTINCT term) AS n FROM truth JOIN terms ON entity_id = l_id WHERE source = '{L}' AND attr = 'article' GROUP BY l_id) WHERE n > 1 ORDER BY md5(l_id), l_id LIMIT 1),
+w1 AS MATERIALIZED (SELECT term FROM (SELECT DISTINCT term FROM terms JOIN fst ON entity_id = i WHERE source = '{L}' AND attr = 'article') ORDER BY md5(term), term LIMIT 2)"""
 
 
 @query(O.sql("WEB", O.FULL + O.RTERMS + _ONE, """, wn AS (SELECT term, row_number() OVER (ORDER BY md5(term), term) AS k FROM w1),
 hit AS (SELECT k, have_attr, entity_id, p FROM wn JOIN rterms USING (term) JOIN transfer ON have_attr = rterms.attr AND want_attr = 'article')
 SELECT a.have_attr AS first_on, b.have_attr AS second_on, round(a.p * b.p, 6) AS p, count(*) AS n FROM hit a JOIN hit b ON a.entity_id = b.entity_id AND a.k = 1 AND b.k = 2 GROUP BY a.have_attr, b.have_attr, a.p, b.p"""))
 def case_one_attr(spark, d):
-    """Two words asked of one long text; each word may go to another attribute."""
+    """Two words of a page with a twin, asked of one long text; each word may go to another attribute."""
     run = run_of(spark, d, "WEB")
-    words = run.terms.filter("source = 'site' and attr = 'article' and entity_id = 'P0'").select("term").orderBy(F.md5(F.col("term").cast("binary")), "term").limit(2).collect()
+    texts = run.terms.filter("source = 'site' and attr = 'article'")
+    several = texts.join(run.truth.select("l_id").distinct(), F.col("entity_id") == F.col("l_id")).groupBy("entity_id").count().filter("count > 1")
+    digest = lambda c: F.md5(F.col(c).cast("binary"))
+    page = several.orderBy(digest("entity_id"), "entity_id").limit(1).collect()
+    words = texts.join(spark.createDataFrame(page, several.schema).select("entity_id"), "entity_id").select("term").orderBy(digest("term"), "term").limit(2).collect()
     ask = Ask("e", tuple(Contains("e", "article", w.term) for w in words))
-    listing = Engine(run.right_terms).search(ask, _lattice_links(run, "article"), k=None, batch=16, explain=True, absent=frozenset(("article",)))
-    return spark.createDataFrame([(v[0].attr, v[1].attr, round(p, 6), len(ids)) for v, p, ids in listing if ids], "first_on string, second_on string, p double, n long")
+    variants, found = Engine(run.right_terms).listing(ask, _lattice_links(run, "article"), absent=frozenset(("article",)))
+    names = spark.createDataFrame([(k, *(x.attr for x in v), round(p, 6)) for k, (v, p) in enumerate(variants)], "place int, first_on string, second_on string, p double")
+    return names.join(found.groupBy("place").agg(F.count(F.lit(1)).alias("n")), "place").drop("place")
 
 
 @query(O.sql("ORD", _ASKS, "SELECT * FROM asks"))
@@ -600,7 +589,8 @@ _REL_ASKS = """, rask AS MATERIALIZED (
         SELECT e, rel, 'name' AS attr, min(term) AS term FROM (SELECT l_id, row_number() OVER (ORDER BY md5(l_id), l_id) AS e FROM truth) JOIN lk ON lk.entity_id = l_id JOIN pterms p ON p.entity_id = target_id AND p.attr = 'name'
         WHERE e <= 100 GROUP BY e, rel, target_etype
     )
-), inner_w(want_attr, have_attr, p) AS (VALUES ('name', 'label', 0.9), ('country', 'home', 0.8), ('market', 'segment', 0.7))"""
+)"""
+_INNER = ", inner_w AS MATERIALIZED (" + O.sql("PARTY", O.FULL, "SELECT * FROM transfer") + ")"
 
 
 def _rel_asks(spark, d, run):
@@ -610,21 +600,44 @@ def _rel_asks(spark, d, run):
     name = terms.filter("attr = 'name'").select(F.col("entity_id").alias("target_id"), "term")
     rows = order_links(spark, d).join(F.broadcast(some), F.col("entity_id") == F.col("l_id")).join(name, "target_id").groupBy("e", "rel").agg(F.min("term").alias("term"))
     asks = rows.select(F.col("e").cast("long").alias("query_id"), F.row_number().over(Window.partitionBy("e").orderBy("rel")).alias("pred_idx"), "rel", F.lit("name").alias("attr"), "term")
-    inner = spark.createDataFrame([("name", "label", 0.9), ("country", "home", 0.8), ("market", "segment", 0.7)], "want_attr string, have_attr string, p double")
-    return asks, terms, inner
+    return asks, terms, run_of(spark, d, "PARTY").transfer()
 
 
-@query(O.sql("ORD", _TRAIN + _REL + _OB + _rel_transfer("trained") + _REL_ASKS, """, ri AS (SELECT query_id, rel, entity_id AS target_id, max(inner_w.p) AS p FROM rask JOIN inner_w ON attr = want_attr JOIN pterms t ON t.attr = have_attr AND t.term = rask.term AND t.source = 'shop' GROUP BY ALL),
+@query(O.sql("ORD", _TRAIN + _REL + _OB + _rel_transfer("trained") + _REL_ASKS + _INNER, """, ri AS (SELECT query_id, rel, entity_id AS target_id, max(inner_w.p) AS p FROM rask JOIN inner_w ON attr = want_attr JOIN pterms t ON t.attr = have_attr AND t.term = rask.term AND t.source = 'shop' GROUP BY ALL),
 rb AS (SELECT query_id, lk.entity_id, ri.rel, max(relp.p * ri.p) AS p FROM ri JOIN relp ON want_rel = ri.rel JOIN lk ON lk.rel = have_rel AND lk.target_id = ri.target_id GROUP BY ALL)
 SELECT query_id, entity_id, round(product(p), 6) AS p FROM rb GROUP BY query_id, entity_id HAVING count(*) = (SELECT count(*) FROM rask WHERE rask.query_id = rb.query_id)"""))
 def search_onepass_rel(spark, d):
     run = run_of(spark, d)
     asks, terms, inner = _rel_asks(spark, d, run)
-    rel = local(Q.transfer_rel(_train_truth(run), order_links(spark, d), _ob_twins(spark, d), run.left, run.right, 0.5))
+    rel = Q.transfer_rel(_train_truth(run), order_links(spark, d), _ob_twins(spark, d), run.left, run.right)
     found = S.search_onepass_rel(asks, order_links(spark, d).filter("source = 'shop'"), terms.filter("source = 'shop'"), inner, rel, None, identity=False)
     return found.select("query_id", "entity_id", r6("p"))
 
 
+_REL_BEST = """, g1 AS (SELECT 1 AS pred_idx, attr, term FROM two WHERE attr = 'goods'), b1 AS (SELECT min(term) AS term FROM lk JOIN fst ON lk.entity_id = i_left JOIN pterms ON pterms.entity_id = target_id AND pterms.attr = 'name' WHERE rel = 'buys'),
+flat AS (SELECT entity_id, max(p) AS p FROM g1 JOIN transfer ON g1.attr = want_attr JOIN rterms r ON r.attr = have_attr AND r.term = g1.term GROUP BY entity_id),
+ri AS (SELECT t.entity_id AS target_id, max(p) AS p FROM b1 JOIN inner_w ON want_attr = 'name' JOIN pterms t ON t.attr = have_attr AND t.term = b1.term AND t.source = 'shop' GROUP BY ALL),
+rb AS (SELECT lk.entity_id, max(relp.p * ri.p) AS p FROM relp JOIN lk ON lk.rel = have_rel JOIN ri ON lk.target_id = ri.target_id WHERE want_rel = 'buys' GROUP BY ALL)
+SELECT flat.entity_id, round(flat.p * rb.p, 6) AS p FROM flat JOIN rb USING (entity_id)"""
+
+
+@query(O.sql("ORD", O.FULL + O.RTERMS + _TWO.replace("SELECT intended_id AS i FROM picked", "SELECT intended_id AS i, l_id AS i_left FROM picked") + _TRAIN + _REL + _OB + _rel_transfer("trained") + _INNER, _REL_BEST))
+def search_relation_best_first(spark, d):
+    """An ask on an attribute and on a related entity: both the relationship and the attributes on either side are relaxed."""
+    run, party = run_of(spark, d), run_of(spark, d, "PARTY")
+    _, goods, want = _two(run)
+    key = run.truth.filter(F.col("r_id") == want).agg(F.min("l_id")).first()[0]
+    own = order_links(spark, d).filter((F.col("rel") == "buys") & (F.col("entity_id") == key)).join(party.terms.filter("attr = 'name'").select(F.col("entity_id").alias("target_id"), "term"), "target_id")
+    word = own.agg(F.min("term")).first()[0]
+    ask = parse_ask(f"FIND e WHERE e.goods HAS '{goods}' AND e.buys IS c AND c.name HAS '{word}'")
+    rel = Q.transfer_rel(_train_truth(run), order_links(spark, d), party.all_twins, run.left, run.right)
+    links = _lattice_links(run, "goods") | {"name": [(r.have_attr, r.p) for r in party.transfer().filter("want_attr = 'name'").collect()]}
+    links["buys"] = [(r.have_rel, r.p) for r in rel.filter("want_rel = 'buys'").collect()]
+    terms = run.right_terms.unionByName(party.terms.filter("source = 'shop'"))
+    engine = Engine(terms, order_links(spark, d).filter("source = 'shop'"))
+    return engine.answers(ask, links, absent=frozenset(("goods", "buys", "name"))).select("entity_id", r6("p"))
+
+
 @query(O.sql("ORD", O.FULL, """, lim(threshold) AS (VALUES (0.2), (0.1), (0.05)), five(attr, k) AS (VALUES ('buyer', 1), ('vendors', 2), ('goods', 3), ('urgency', 4), ('placed', 5)),
 per5 AS (SELECT threshold, attr, k, (SELECT count(*) FROM report WHERE want_source = '{L}' AND want_attr = attr AND c > threshold) AS m FROM lim, five)
 SELECT CAST(threshold AS DOUBLE) AS threshold, b.n_attrs, CAST(product(1 + m) AS BIGINT) AS variants FROM per5 JOIN (SELECT unnest([1, 2, 3, 4, 5]) AS n_attrs) b ON k <= n_attrs GROUP BY threshold, b.n_attrs"""))
@@ -685,3 +698,101 @@ def success_at_k(spark, d):
 def search_map(spark, d):
     run = run_of(spark, d)
     return M.search_map(M.intended_ranks(run.answers, run.intended()))
+
+
+for _n in ("DOC", "WEB"):
+    _body = O.FULL + O.RTERMS + O.asks(ASK_ATTRS[_n]) + O.onepass() + O.KEYWORD
+
+    def _compare(spark, d, name=_n):
+        return compare_search(run_of(spark, d, name))
+
+    QUERIES[f"success_at_k_{_n.lower()}"], ORACLES[f"success_at_k_{_n.lower()}"] = _compare, O.sql(_n, _body, _success("answers", "relaxed") + " UNION ALL " + _success("kanswers", "keyword"))
+
+
+@query()
+def success_at_k_sparse(spark, d):
+    """The harder form of the order catalogs, where few field values lie side by side."""
+    return compare_search(run_of(spark, d, "ORD-sparse"))
+
+
+def _sweep(kind: str, columns: str = ""):
+    schema = "x int, rounds int, map double, precision double, recall double" + columns
+
+    def f(spark, d):
+        return spark.createDataFrame(sweep(run_of(spark, d, "DOC"), kind), schema)
+
+    return f
+
+
+QUERIES |= {"sweep_candidates": _sweep("candidates"), "sweep_true": _sweep("true"), "sweep_false": _sweep("false"), "sweep_quantify": _sweep("quantify", ", corr double")}
+
+
+FIVE = ("buyer", "vendors", "goods", "urgency", "placed")
+_FIVE_ASKS = O.asks(FIVE, 100, 1, [FIVE[: n + 1] for n in range(5)])
+_BY_THRESHOLD = "".join(
+    O.onepass(transfer=f"tr{k}", out=f"by{k}", top=10, wide_from=f"(SELECT want_attr, have_attr, p FROM report WHERE want_source = '{{L}}' AND c > {t})") for k, t in enumerate((0.2, 0.1, 0.05))
+)
+
+
+@query(O.sql("ORD", O.FULL + O.RTERMS + _FIVE_ASKS + _BY_THRESHOLD, ", n AS (SELECT query_id, count(*) AS n_attrs, max(intended_id) AS i FROM asks GROUP BY query_id)" + " UNION ALL ".join(
+    f" SELECT CAST({t} AS DOUBLE) AS threshold, n_attrs, count(DISTINCT query_id) AS asks, count(DISTINCT b.query_id2) AS answered, CAST(count(DISTINCT CASE WHEN b.entity_id = i THEN query_id END) AS BIGINT) AS in_ten FROM n LEFT JOIN (SELECT query_id AS query_id2, entity_id FROM by{k}) b ON b.query_id2 = n.query_id GROUP BY n_attrs" for k, t in enumerate((0.2, 0.1, 0.05)))))
+def search_by_threshold(spark, d):
+    """500 asks on one to five attributes by threshold: how many are answered, and have the intended entity among the first ten. Times: bench.py."""
+    run, parts = run_of(spark, d), []
+    asks = five_asks(run, FIVE).persist()
+    size = asks.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_attrs"), F.max("intended_id").alias("i"))
+    for t in (0.2, 0.1, 0.05):
+        found = S.search_onepass(asks, run.right_terms, run.transfer(t), 10, identity=False).select(F.col("query_id").alias("q"), "entity_id")
+        both = size.join(found, F.col("query_id") == F.col("q"), "left")
+        parts.append(both.groupBy("n_attrs").agg(F.count_distinct("query_id").alias("asks"), F.count_distinct("q").alias("answered"), F.count_distinct(F.when(F.col("entity_id") == F.col("i"), F.col("query_id"))).alias("in_ten")).withColumn("threshold", F.lit(t)))
+    return reduce(DataFrame.unionByName, parts)
+
+
+@query(O.sql("DOC", O.LEARN + _LAB, ", z AS (SELECT label, cand.pair_id, score FROM lab JOIN cand USING (pair_id)), k AS (SELECT label, row_number() OVER (ORDER BY score DESC, pair_id) AS k, sum(label) OVER (ORDER BY score DESC, pair_id ROWS UNBOUNDED PRECEDING) AS f FROM z) SELECT round(avg(f / k), 6) AS ap, count(*) AS relevant FROM k WHERE label = 1"))
+def map_cosine(spark, d):
+    """The baseline that ranks pairs by the score of pre-selection alone."""
+    return M.average_precision(run_of(spark, d, "DOC").labelled(), "score", "label")
+
+
+@query(O.sql("ORD", O.LINKS, ", a AS (SELECT DISTINCT source, attr FROM terms) SELECT x.attr AS want_attr, y.attr AS have_attr, round(1 - levenshtein(x.attr, y.attr) / greatest(length(x.attr), length(y.attr)), 6) AS p FROM a x JOIN a y ON x.source = '{L}' AND y.source = '{R}' WHERE 1 - levenshtein(x.attr, y.attr) / greatest(length(x.attr), length(y.attr)) >= 0.3"))
+def schema_match(spark, d):
+    """The back-up without twins: links weighted by how alike their names are."""
+    run = run_of(spark, d)
+    return Q.transfer_names(run.terms, run.left, run.right, 0.3).select("want_attr", "have_attr", r6("p"))
+
+
+@query(O.sql("ORD", "", ", a AS (SELECT DISTINCT source, attr FROM terms) SELECT CAST(row_number() OVER (ORDER BY x.source, x.attr, y.source, y.attr) AS INTEGER) AS link_id, x.source AS want_source, x.attr AS want_attr, y.source AS have_source, y.attr AS have_attr FROM a x JOIN a y ON x.source <> y.source"))
+def links_all_pairs(spark, d):
+    return C.link_candidates(run_of(spark, d).terms, "all")
+
+
+@query(O.sql("ORD", "", ", a AS (SELECT DISTINCT source, attr FROM terms) SELECT CAST(row_number() OVER (ORDER BY x.source, x.attr, y.source, y.attr) AS INTEGER) AS link_id, x.source AS want_source, x.attr AS want_attr, y.source AS have_source, y.attr AS have_attr FROM a x JOIN a y ON x.source <> y.source AND levenshtein(x.attr, y.attr) <= 4"))
+def links_by_name(spark, d):
+    return C.link_candidates(run_of(spark, d).terms, "name", max_edits=4)
+
+
+@query(O.sql("ORD", "", """, t AS MATERIALIZED (SELECT DISTINCT source, attr, term FROM terms), z AS (SELECT source, attr, count(*) AS n FROM t GROUP BY ALL),
+m AS (SELECT x.source AS want_source, x.attr AS want_attr, y.source AS have_source, y.attr AS have_attr, count(*) AS c FROM t x JOIN t y USING (term) WHERE x.source <> y.source GROUP BY ALL)
+SELECT CAST(row_number() OVER (ORDER BY want_source, want_attr, have_source, have_attr) AS INTEGER) AS link_id, want_source, want_attr, have_source, have_attr FROM m JOIN z ON z.source = have_source AND z.attr = have_attr WHERE c > 0.2 * n"""))
+def links_by_values(spark, d):
+    return C.link_candidates(run_of(spark, d).terms, "value_overlap", min_overlap=0.2)
+
+
+@query(O.sql("DOC", O.FULL, _NULLS.replace("n AS (SELECT pair_id, link_id FROM filled w JOIN links ON w.source = want_source AND w.attr = want_attr JOIN filled h USING (pair_id) WHERE h.source = have_source AND h.attr = have_attr)", "n AS (SELECT pair_id, link_id FROM filled w JOIN links ON w.source = want_source AND w.attr = want_attr)")))
+def transfer_want_present(spark, d):
+    run = run_of(spark, d, "DOC")
+    return Q.transfer_attr(run.confirmed, run.links, run.terms, run.left, run.right, "want_present").select("link_id", r6("p"), "support")
+
+
+@query("WITH " + _OL + _LINKS_SQL.strip() + "," + _PARTY + "," + _RELTERMS.replace("FROM pterms) p", "FROM pterms WHERE attr IN ('name', 'label')) p") + " SELECT * FROM relterms")
+def relation_terms_representative(spark, d):
+    """Relationships described by the representative attributes of the entities they lead to."""
+    return model.relation_terms(order_links(spark, d), model.to_terms(party_values(spark, d)), ["name", "label"])
+
+
+@query(O.sql("ORD", O.LEARN, "SELECT (SELECT count(*) FROM links) AS links, (SELECT count(*) FROM cand) AS twins, (SELECT count(*) FROM cand WHERE origin = 'cosine') AS preselected, (SELECT count(*) FROM ev) AS evidence, (SELECT count(*) FROM belief_twins, means WHERE d > threshold) AS above"))
+def run_counts(spark, d):
+    """Cost counters of the first run."""
+    run = run_of(spark, d)
+    one = lambda df: df.count()
+    return spark.createDataFrame([(one(run.links), one(run.twins), one(run.twins.filter("origin = 'cosine'")), one(run.evidence), one(Q.sample_twins(run.beliefs.twins, run.threshold[2])))], "links long, twins long, preselected long, evidence long, above long")

@@ -155,9 +155,6 @@ def web_catalogs(spark: SparkSession, sf_dir: str) -> Catalog:
     return Catalog("WEB", "site", "text", left.unionByName(right), truth)
 
 
-CATALOGS = {"ORD": order_catalogs, "DOC": document_catalogs, "WEB": web_catalogs, "ORD-sparse": lambda s, d: order_catalogs(s, d, True)}
-
-
 def order_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Relationships of both order catalogs: (source, etype, entity_id, rel, target_etype, target_id)."""
     orders = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
@@ -190,3 +187,12 @@ def party_values(spark: SparkSession, sf_dir: str) -> DataFrame:
             _values(supp, "shop", "supplier", F.concat(F.lit("SS"), "s_suppkey"), label=a("s_name"), home=a("n_name")),
         ],
     )
+
+
+def party_catalogs(spark: SparkSession, sf_dir: str) -> Catalog:
+    """Customers and suppliers, the entities that orders lead to, as a pair of catalogs of their own."""
+    ids = [load(spark, sf_dir, t).select(F.concat(F.lit(f"L{k}"), c).alias("l_id"), F.concat(F.lit(f"S{k}"), c).alias("r_id")) for t, c, k in (("customer", "c_custkey", "C"), ("supplier", "s_suppkey", "S"))]
+    return Catalog("PARTY", "ledger", "shop", party_values(spark, sf_dir), ids[0].unionByName(ids[1]))
+
+
+CATALOGS = {"ORD": order_catalogs, "DOC": document_catalogs, "WEB": web_catalogs, "PARTY": party_catalogs, "ORD-sparse": lambda s, d: order_catalogs(s, d, True)}

@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import time
 from functools import cached_property, reduce
 from itertools import combinations
 
+import numpy as np
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -17,6 +19,8 @@ from laxfield.operators import quantify as Q
 from laxfield.operators import reinforce as R
 from laxfield.operators import search as S
 from laxfield.operators import similarity as E
+from laxfield.plans.ask import Ask, Contains
+from laxfield.plans.execute import Engine
 from laxfield.sources.catalogs import CATALOGS, DATES
 
 SAMPLE, TOP, RANDOM, MORE = 1000, 100, 100, 200
@@ -112,6 +116,13 @@ class Run:
             at, step = at + step, 2 * step
         return self.spark.createDataFrame(found, "pair_id long, l_id string, r_id string, d double")
 
+    @cached_property
+    def all_twins(self) -> DataFrame:
+        """(l_id, r_id, d): every pair of the two catalogs at the bar of pre-selection that the learnt links take for twins."""
+        pairs = C.cosine_pairs(self.weights, self.left, self.right, None).withColumn("pair_id", F.xxhash64("l_id", "r_id"))
+        d, _ = R.score_twins(self.evidence_of(pairs), self.beliefs.links, self.beliefs.scale)
+        return pairs.join(d.filter(F.col("d") > self.threshold[2]), "pair_id").select("l_id", "r_id", "d").persist(StorageLevel.MEMORY_AND_DISK)
+
     @cached_property
     def confirmed(self) -> DataFrame:
         """Training twins above the threshold and those found later: (pair_id, l_id, r_id)."""
@@ -178,16 +189,16 @@ def forget_runs() -> None:
     _runs.clear()
 
 
-def generate_asks(truth: DataFrame, terms: DataFrame, left: str, attrs: tuple[str, ...], entities: int = ASK_ENTITIES, max_terms: int = MAX_TERMS) -> DataFrame:
+def generate_asks(truth: DataFrame, terms: DataFrame, left: str, attrs: tuple[str, ...], entities: int = ASK_ENTITIES, max_terms: int = MAX_TERMS, subsets: list[tuple[str, ...]] | None = None) -> DataFrame:
     """(query_id, pred_idx, attr, term, intended_id, n_terms): for true twins of the test half, every
-    non-empty subset of ``attrs`` with 1 to ``max_terms`` terms each, drawn by md5."""
+    non-empty subset of ``attrs`` (or ``subsets``) with 1 to ``max_terms`` terms each, drawn by md5."""
     digest = F.md5(F.col("l_id").cast("binary"))
     some = truth.filter(half("l_id") == "test").groupBy("l_id").agg(F.min("r_id").alias("intended_id")).orderBy(digest, "l_id").limit(entities)
     some = some.withColumn("e", F.row_number().over(Window.orderBy(digest, "l_id")))  # ``entities`` rows
     own = terms.filter((F.col("source") == left) & F.col("attr").isin(*attrs)).join(F.broadcast(some), F.col("entity_id") == F.col("l_id"))
     pick = Window.partitionBy("e", "attr").orderBy(F.md5(F.concat_ws("|", "entity_id", "attr", "term").cast("binary")), "term")
     own = own.withColumn("r", F.row_number().over(pick)).filter(F.col("r") <= max_terms).select("e", "intended_id", "attr", "term", "r")
-    subsets = [s for n in range(1, len(attrs) + 1) for s in combinations(attrs, n)]
+    subsets = subsets or [s for n in range(1, len(attrs) + 1) for s in combinations(attrs, n)]
     shapes = [(t, n, a) for t, s in enumerate(subsets) for n in range(1, max_terms + 1) for a in s]
     shape = truth.sparkSession.createDataFrame(shapes, "t int, n_terms int, attr string")
     rows = own.join(F.broadcast(shape), "attr").filter("r <= n_terms")
@@ -206,46 +217,112 @@ def compare_search(run: Run) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-def _relearn(run: Run, rows: list[tuple[str, str]]) -> tuple[R.Beliefs, DataFrame]:
-    pairs = run.spark.createDataFrame([(n, *r) for n, r in enumerate(sorted(set(rows)), 1)], "pair_id long, l_id string, r_id string")
-    return R.reinforce(run.evidence_of(pairs)), pairs
+SWEEPS = {"candidates": [0, 5, 10, 15, 20, 25, 30, 40, 50], "true": list(range(11)), "false": [0, 42, 92, 142], "quantify": [5, 10, 15, 20, 25, 30, 40, 50]}
+JUDGED_TRUE, JUDGED_FALSE, JUDGED_RANDOM = 150, 450, 400
 
 
-def sweep(run: Run, counts: list[int], kind: str = "candidates", random: int = 150, true_twins: int = 8) -> list[dict]:
+def sweep(run: Run, kind: str = "candidates", counts: list[int] | None = None, random: int = 150, true_twins: int = 8, mixed: int = 50) -> list[dict]:
     """Learn on the train half from changing mixtures, judge on labelled pairs of the test half.
 
-    candidates: the best ``x`` pairs by cosine; true: ``x`` true twins among 50 pairs; false: 8 true
-    twins and ``x`` false ones; all with ``random`` unrelated pairs.
+    candidates: the best ``x`` pairs by cosine; true: ``x`` true twins among ``mixed`` pairs; false: ``true_twins`` true
+    twins and ``x`` false ones; quantify: as candidates, with the correlation of transfer probabilities; all
+    with ``random`` unrelated pairs. The parameters bound the pairs of a sweep, so their evidence is gathered once and
+    every mixture is learnt from rows of that one matrix.
     """
-    real = {(r.l_id, r.r_id) for r in run.truth.collect()}
-    side = {r.l_id: r.h for r in run.cosine.select("l_id").distinct().withColumn("h", half("l_id")).collect()}
-    ranked = [(r.l_id, r.r_id) for r in run.cosine.orderBy(F.desc("score"), "l_id", "r_id").limit(6000).collect()]
-    train, test = [p for p in ranked if side[p[0]] == "train"], [p for p in ranked if side[p[0]] == "test"]
+    counts = SWEEPS[kind] if counts is None else counts
+    real = run.truth.select("l_id", "r_id").withColumn("label", F.lit(1))
+    ranked = run.cosine.withColumn("half", half("l_id")).join(real, ["l_id", "r_id"], "left").withColumn("label", F.coalesce("label", F.lit(0))).persist()
+
+    def best(n: int, where: str) -> list[tuple[str, str]]:
+        return [(r.l_id, r.r_id) for r in ranked.filter(where).orderBy(F.desc("score"), "l_id", "r_id").limit(n).select("l_id", "r_id").collect()]
+
+    most = max([*counts, mixed])
+    train, yes, no = best(most, "half = 'train'"), best(max(most, true_twins), "half = 'train' and label = 1"), best(most, "half = 'train' and label = 0")
     noise = [(r.l_id, r.r_id) for r in C.random_pairs(run.weights, run.left, run.right, random, "s").collect()]
-    judged = [p for p in test if p in real][:150] + [p for p in test if p not in real][:450]
-    judged += [(r.l_id, r.r_id) for r in C.random_pairs(run.weights, run.left, run.right, 400, "t").collect()]
-    judge = local(run.spark.createDataFrame([(n, *p, int(p in real)) for n, p in enumerate(sorted(set(judged)), 1)], "pair_id long, l_id string, r_id string, label int"))
-    proof = run.evidence_of(judge).persist()
-    yes, no = [p for p in train if p in real], [p for p in train if p not in real]
-    reference = local(Q.transfer_attr(local(_numbered(run.truth.filter(half("l_id") == "test"), 500)), run.links, run.terms, run.left, run.right)) if kind == "quantify" else None
+    judged = best(JUDGED_TRUE, "half = 'test' and label = 1") + best(JUDGED_FALSE, "half = 'test' and label = 0")
+    judged += [(r.l_id, r.r_id) for r in C.random_pairs(run.weights, run.left, run.right, JUDGED_RANDOM, "t").collect()]
+    ranked.unpersist()
+    place = {p: n for n, p in enumerate(sorted({*train, *yes, *no, *noise, *judged}))}
+    pairs = run.spark.createDataFrame([(n, *p) for p, n in place.items()], "pair_id long, l_id string, r_id string")
+    links = {r.link_id: n for n, r in enumerate(run.links.select("link_id").orderBy("link_id").collect())}
+    matrix, share = np.zeros((len(place), len(links))), np.zeros((len(place), len(links)))
+    found = E.shares(pairs, run.links, run.terms, run.left, run.right)
+    h = run.entropy.select(F.col("source").alias("have_source"), F.col("attr").alias("have_attr"), "h")
+    for r in found.join(F.broadcast(h), ["have_source", "have_attr"]).select("pair_id", "link_id", "share", "h").collect():
+        share[r.pair_id, links[r.link_id]], matrix[r.pair_id, links[r.link_id]] = r.share, r.share * r.h
+    known = {(r.l_id, r.r_id) for r in pairs.join(real, ["l_id", "r_id"]).collect()}
+    test = sorted({place[p] for p in judged})
+    label = np.array([int(p in known) for p in sorted({*judged})])
+    if kind == "quantify":
+        reference = run.truth.filter(half("l_id") == "test").select(F.xxhash64("l_id", "r_id").alias("pair_id"), "l_id", "r_id")
+        wanted = {r.link_id: r.p for r in Q.transfer_attr(reference, run.links, run.terms, run.left, run.right).collect()}
     out = []
     for x in counts:
-        mix = {"candidates": train[:x], "quantify": train[:x], "true": yes[:x] + no[: 50 - x], "false": yes[:true_twins] + no[:x]}[kind]
-        beliefs, pairs = _relearn(run, mix + noise)
-        threshold = R.two_means(beliefs.twins)[2]
-        d, _ = R.score_twins(proof, beliefs.links, beliefs.scale)
-        scored = judge.join(d, "pair_id", "left").withColumn("d", F.coalesce("d", F.lit(0.0)))
-        scored = local(scored)
-        pr, ap = M.precision_recall(scored, threshold).first(), M.average_precision(scored, "d", "label").first()
-        row = {"x": x, "rounds": beliefs.rounds, "map": ap.ap if ap else 0.0, "precision": pr.precision, "recall": pr.recall}
-        if reference is not None:
-            strong = pairs.join(beliefs.twins.filter(F.col("d") > threshold), "pair_id").select("pair_id", "l_id", "r_id")
-            row["corr"] = M.transfer_correlation(Q.transfer_attr(local(strong), run.links, run.terms, run.left, run.right), reference, ["link_id"]).first()["corr"]
+        mix = {"candidates": train[:x], "quantify": train[:x], "true": yes[:x] + no[: mixed - x], "false": yes[:true_twins] + no[:x]}[kind]
+        rows = sorted({place[p] for p in mix + noise})
+        c, d, scale, rounds = R.reinforce_matrix(matrix[rows])
+        threshold = R.two_means_of(d[d > 0])[2]
+        score = np.round(matrix[test] @ c / scale, 9)
+        said = score > threshold
+        order = np.lexsort((test, -score))
+        hits = np.cumsum(label[order])
+        at = np.flatnonzero(label[order])
+        row = {
+            "x": x, "rounds": rounds,
+            "map": round(float((hits[at] / (at + 1)).mean()), 6) if len(at) else 0.0,
+            "precision": round(float(label[said].mean()), 6) if said.any() else 0.0,
+            "recall": round(float(said[label == 1].mean()), 6) if label.any() else 0.0,
+        }
+        if kind == "quantify":
+            strong = np.array(rows)[d > threshold]
+            p = share[strong].mean(0) if len(strong) else np.zeros(len(links))
+            q = np.array([wanted[k] for k in links])
+            row["corr"] = round(float(np.corrcoef(p, q)[0, 1]), 6) if p.std() and q.std() else None
         out.append(row)
-    proof.unpersist()
     return out
 
 
-def _numbered(pairs: DataFrame, most: int) -> DataFrame:
-    some = pairs.orderBy(F.md5(F.col("l_id").cast("binary")), "l_id", "r_id").limit(most)
-    return some.select(F.row_number().over(Window.orderBy("l_id", "r_id")).cast("long").alias("pair_id"), "l_id", "r_id")
+def five_asks(run: Run, attrs: tuple[str, ...], entities: int = 100) -> DataFrame:
+    """(query_id, pred_idx, attr, term, intended_id, n_terms): ``entities`` true twins asked on the first 1, 2, ... of ``attrs``, one term each."""
+    return generate_asks(run.truth, run.terms, run.left, attrs, entities, 1, [attrs[: n + 1] for n in range(len(attrs))])
+
+
+def time_search(run: Run, attrs: tuple[str, ...], thresholds: tuple[float, ...] = (0.2, 0.1, 0.05), interactive: int = 5, k: int = 10) -> list[dict]:
+    """Seconds an ask of relaxed and keyword search by number of attributes and threshold.
+
+    relaxed, keyword: the whole workload of a size in one plan, divided by its asks. best_first, first_result: the mean of
+    ``interactive`` asks, each walked best first until ``k`` are found, and the time to its first answer.
+    """
+    asks = five_asks(run, attrs).persist()
+    terms = run.right_terms.persist()
+    terms.count()
+    rows = []
+    for n in range(1, len(attrs) + 1):
+        some = asks.join(asks.groupBy("query_id").count().filter(F.col("count") == n).select("query_id"), "query_id", "left_semi")
+        total = some.select("query_id").distinct().count()
+        if not total:
+            continue
+
+        def took(frame: DataFrame) -> float:
+            began = time.time()
+            frame.write.format("noop").mode("overwrite").save()
+            return (time.time() - began) / total
+
+        keyword = took(S.keyword_search(some, terms, k))
+        for t in thresholds:
+            transfer = run.transfer(t)
+            relaxed = took(S.search_onepass(some, terms, transfer, k, identity=False))
+            links = {a: [] for a in attrs}
+            for r in transfer.collect():
+                links.setdefault(r.want_attr, []).append((r.have_attr, r.p))
+            spent, first = [], []
+            for q in [r.query_id for r in some.select("query_id").distinct().orderBy("query_id").limit(interactive).collect()]:
+                preds = tuple(Contains("e", r.attr, r.term) for r in some.filter(F.col("query_id") == q).orderBy("pred_idx").collect())
+                engine = Engine(terms)
+                engine.search(Ask("e", preds), links, k=k, batch=4, absent=frozenset(attrs))
+                spent.append(engine.trace.total_s)
+                first.append(engine.trace.first_result_s)
+            got = [x for x in first if x is not None]
+            rows.append({"threshold": t, "attributes": n, "asks": total, "relaxed": relaxed, "keyword": keyword, "best_first": sum(spent) / len(spent), "first_result": sum(got) / len(got) if got else None})
+    asks.unpersist()
+    return rows

@@ -137,3 +137,54 @@ def test_sql_functions(spark):
     assert spark.sql("select overlap_share(array('a','b'), array('a','c')) s").first().s == 0.5
     rows = spark.sql("""select * from expand_variants("FIND e WHERE e.a HAS 'x'", '{"a": [["b", 0.5]]}', 5)""").collect()
     assert [(r.place, r.p, r.variant) for r in rows] == [(1, 1.0, "e.a HAS 'x'"), (2, 0.5, "e.b HAS 'x'")]
+
+
+def test_pre_selection_loses_no_pair_above_the_bar(spark):
+    rng = random.Random(9)
+    rows = [(s, f"{s}{k}", "a", " ".join(f"w{int(rng.paretovariate(0.7))}" for _ in range(rng.randrange(1, 9)))) for s in "lr" for k in range(60)]
+    weights = C.tfidf(terms_of(spark, rows).groupBy("source", "etype", "entity_id", "attr", "term").agg(F.sum("tf").alias("tf"))).persist()
+    every = {(r.l_id, r.r_id): r.score for r in C.brute_cosine_pairs(weights, "l", "r").collect() if r.score > 0}
+    for bar in (0.0, 0.3, 0.8):
+        got = {(r.l_id, r.r_id): r.score for r in C.cosine_pairs(weights, "l", "r", None, bar).collect()}
+        assert got == {k: v for k, v in every.items() if v >= bar}
+
+
+def test_minhash_blocking_finds_the_similar_pairs(spark):
+    rng = random.Random(6)
+    rows = []
+    for k in range(40):
+        words = [f"t{rng.randrange(400)}" for _ in range(20)]
+        rows += [("l", f"l{k}", "a", " ".join(words)), ("r", f"r{k}", "a", " ".join(words[: rng.randrange(8, 21)] + ["x"]))]
+    terms = terms_of(spark, rows)
+    bag = {(s, e): set(t.split()) for s, e, _, t in rows}
+    j = lambda a, b: len(a & b) / len(a | b)
+    want = {(f"l{a}", f"r{b}") for a in range(40) for b in range(40) if j(bag["l", f"l{a}"], bag["r", f"r{b}"]) >= 0.5}
+    got = {(r.l_id, r.r_id) for r in C.minhash_pairs(terms, "l", "r").collect()}
+    assert got <= want and len(got) >= 0.95 * len(want) > 10
+
+
+def test_words_of_a_text_are_split_once(spark):
+    import time
+
+    from laxfield.sources.catalogs import document_catalogs, each_gram, web_catalogs
+
+    for make in (document_catalogs, web_catalogs):
+        plan = make(spark, "/root/testdata/sf0.001").truth._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.count("split(") == plan.count("Relation ")
+    long = spark.createDataFrame([(1, " ".join(f"w{k}" for k in range(20_000)))], "doc_id long, text string")
+    began = time.time()
+    assert each_gram(long.select("doc_id", model.tokens(F.col("text")).alias("w")), "w").groupBy("doc_id", "n").count().collect()[0]["count"] == 19_998
+    assert time.time() - began < 30
+
+
+def test_relationship_pieces_are_cached(spark):
+    terms = terms_of(spark, [("r", f"c{k}", "label", "ann") for k in range(3)] + [("r", f"o{k}", a, "red") for k in range(3) for a in ("x", "y")])
+    rel = spark.createDataFrame([("r", "o", f"o{k}", "for", "x", f"c{k}") for k in range(3)], "source string, etype string, entity_id string, rel string, target_etype string, target_id string")
+    ask = parse_ask("FIND e WHERE e.a HAS 'red' AND e.buys IS c AND c.name HAS 'ann'")
+    links = {"a": [("x", 0.9), ("y", 0.5)], "buys": [("for", 0.9)], "name": [("label", 0.5)]}
+    plain, cached = Engine(terms, rel, cache=None), Engine(terms, rel)
+    absent = frozenset(("a", "buys", "name"))
+    want = plain.search(ask, links, k=None, absent=absent)
+    assert cached.search(ask, links, k=None, absent=absent) == want and len(want) == 3
+    assert cached.trace.cache_hits > 0 and cached.trace.selections_run < plain.trace.selections_run and cached.trace.joins_run < plain.trace.joins_run
+    assert sorted((r.entity_id, r.p) for r in Engine(terms, rel).answers(ask, links, absent=absent).collect()) == sorted((e, p) for e, p, _ in want)

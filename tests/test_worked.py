@@ -34,7 +34,8 @@ def test_start_and_norm_do_not_matter(evidence):
 def test_outline_loop_drops_the_dates(spark):
     # links: 1 title-subject, 2 author-writer, 3 the two dates; pairs as in the six-entity example
     ev = spark.createDataFrame([(1, 1, 1.0), (1, 2, 1.0), (2, 1, 1.0), (2, 2, 1.0), (3, 2, 1.0), (3, 3, 1.0)], "pair_id int, link_id int, s double")
-    assert R.reinforce_hard(ev) == ([1, 2], [1, 2])
+    links, twins = R.reinforce_hard(ev)
+    assert links == [1, 2] and sorted(r.pair_id for r in twins.collect()) == [1, 2]
 
 
 def test_edges_of_reinforcement(spark):
@@ -50,7 +51,21 @@ def test_edges_of_reinforcement(spark):
     hi, lo, t = R.two_means(spark.createDataFrame([(x,) for x in (0.9, 1.0, 0.1, 0.2)], "d double"))
     assert (round(hi, 6), round(lo, 6), round(t, 6)) == (0.95, 0.15, 0.55)
     many = spark.range(1000).selectExpr("case when id % 4 = 0 then 0.9 else 0.1 end + id * 1e-6 as d")
-    assert abs(R.two_means(many, exact_rows=10)[2] - R.two_means(many)[2]) < 1e-3
+    import numpy as np
+
+    assert R.two_means(many) == pytest.approx(R.two_means_of(np.array([r.d for r in many.collect()])))
+
+
+def test_matrix_form_agrees(evidence):
+    import numpy as np
+
+    s = np.zeros((3, 3))
+    for p, k, x in TWO_BY_THREE:
+        s[p - 1, k - 1] = x
+    c, d, scale, _ = R.reinforce_matrix(s)
+    b = R.reinforce(evidence)
+    assert c == pytest.approx([b.links[k] for k in (1, 2, 3)]) and scale == pytest.approx(b.scale)
+    assert d == pytest.approx([r.d for r in b.twins.orderBy("pair_id").collect()])
 
 
 LINKS = {"A": [("A1", 0.95), ("A2", 0.85)], "B": [("B1", 0.90)], "R": [("R1", 0.60)]}
