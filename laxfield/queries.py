@@ -715,16 +715,17 @@ def success_at_k_sparse(spark, d):
     return compare_search(run_of(spark, d, "ORD-sparse"))
 
 
-def _sweep(kind: str, columns: str = ""):
-    schema = "x int, rounds int, map double, precision double, recall double" + columns
+def _sweep(kind: str, name: str):
+    schema = "x int, rounds int, map double, precision double, recall double" + ", corr double" * (kind == "quantify")
 
     def f(spark, d):
-        return spark.createDataFrame(sweep(run_of(spark, d, "DOC"), kind), schema)
+        return spark.createDataFrame(sweep(run_of(spark, d, name), kind), schema)
 
     return f
 
 
-QUERIES |= {"sweep_candidates": _sweep("candidates"), "sweep_true": _sweep("true"), "sweep_false": _sweep("false"), "sweep_quantify": _sweep("quantify", ", corr double")}
+for _kind in ("candidates", "true", "false", "quantify"):
+    QUERIES[f"sweep_{_kind}"], QUERIES[f"sweep_{_kind}_doc"] = _sweep(_kind, "ORD"), _sweep(_kind, "DOC")
 
 
 FIVE = ("buyer", "vendors", "goods", "urgency", "placed")

@@ -33,9 +33,9 @@ def local(df: DataFrame) -> DataFrame:
     return df.sparkSession.createDataFrame(df.collect(), df.schema)
 
 
-def half(col: str) -> F.Column:
-    """train or test by the first hex digit of the id's md5."""
-    return F.when(F.substring(F.md5(F.col(col).cast("binary")), 1, 1) < "8", "train").otherwise("test")
+def half(col: str, salt: str = "") -> F.Column:
+    """train or test by the first hex digit of the id's md5. The sample of a run has the smallest md5, so it's split with a ``salt``."""
+    return F.when(F.substring(F.md5(F.concat(F.col(col), F.lit(salt)).cast("binary")), 1, 1) < "8", "train").otherwise("test")
 
 
 class Run:
@@ -231,7 +231,7 @@ def sweep(run: Run, kind: str = "candidates", counts: list[int] | None = None, r
     """
     counts = SWEEPS[kind] if counts is None else counts
     real = run.truth.select("l_id", "r_id").withColumn("label", F.lit(1))
-    ranked = run.cosine.withColumn("half", half("l_id")).join(real, ["l_id", "r_id"], "left").withColumn("label", F.coalesce("label", F.lit(0))).persist()
+    ranked = run.cosine.withColumn("half", half("l_id", "half")).join(real, ["l_id", "r_id"], "left").withColumn("label", F.coalesce("label", F.lit(0))).persist()
 
     def best(n: int, where: str) -> list[tuple[str, str]]:
         return [(r.l_id, r.r_id) for r in ranked.filter(where).orderBy(F.desc("score"), "l_id", "r_id").limit(n).select("l_id", "r_id").collect()]
@@ -254,7 +254,7 @@ def sweep(run: Run, kind: str = "candidates", counts: list[int] | None = None, r
     test = sorted({place[p] for p in judged})
     label = np.array([int(p in known) for p in sorted({*judged})])
     if kind == "quantify":
-        reference = run.truth.filter(half("l_id") == "test").select(F.xxhash64("l_id", "r_id").alias("pair_id"), "l_id", "r_id")
+        reference = run.truth.filter(half("l_id", "half") == "test").select(F.xxhash64("l_id", "r_id").alias("pair_id"), "l_id", "r_id")
         wanted = {r.link_id: r.p for r in Q.transfer_attr(reference, run.links, run.terms, run.left, run.right).collect()}
     out = []
     for x in counts:
