@@ -160,6 +160,8 @@ def _local_components(n: int, links) -> np.ndarray:
 
 def _shard_edges(radius: int, at_once: int = 1 << 16):
     def edges(fp: np.ndarray, shard: np.ndarray):
+        if not len(fp):
+            return
         same = shard[1:] == shard[:-1]
         many = np.r_[False, same] | np.r_[same, False]  # a shard of one has no links
         fp, shard = fp[many].view(np.uint64), shard[many]

@@ -107,3 +107,4 @@ def test_shards_are_read_a_few_at_a_time():
     assert all(a // 500 == b // 500 for a, b in edges)
     want = [(a, b) for part in S._shard_edges(2)(iter(rows)) for a, b in zip(part.column(0).to_pylist(), part.column(1).to_pylist())]
     assert edges == want and len(edges) > 3900
+    assert list(S._shard_edges(2)(iter([]))) == [] == list(S._shard_edges(2)(iter([rows[0].slice(0, 0)])))
