@@ -238,21 +238,29 @@ def near_duplicate_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str
 def _word_fingerprints(families: int, seed: int):
     """SimHashes over the distinct words of a text, one for each family of hash functions."""
 
-    def one(words: list[str]) -> list[int]:
-        base = np.array([xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass"), seed) for w in {*words}], np.uint64)
-        out = []
+    def some(lists: pa.ListArray) -> np.ndarray:
+        out = np.zeros((len(lists), families), np.uint64)
+        size = np.nan_to_num(lists.value_lengths().to_numpy(zero_copy_only=False)).astype(np.int64)
+        coded = lists.flatten().dictionary_encode()  # each word of a batch is hashed once
+        if not len(coded):
+            return out
+        hashed = np.array([xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass"), seed) for w in coded.dictionary.to_pylist()], np.uint64)
+        held = np.unique(np.repeat(np.arange(len(size)), size) * len(hashed) + coded.indices.to_numpy())
+        of, word = np.divmod(held, len(hashed))
+        base, (doc, first, n) = hashed[word], np.unique(of, return_index=True, return_counts=True)
         for k in range(families):
             h = base + np.uint64(0x9E3779B97F4A7C15 * k % 2**64)  # splitmix finish
             h = (h ^ (h >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
             h = (h ^ (h >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
             bits = np.unpackbits((h ^ (h >> np.uint64(31))).astype(">u8").view(np.uint8).reshape(-1, 8), axis=1)
-            out.append(int.from_bytes(np.packbits(bits.sum(0, dtype=np.int64) * 2 > len(h)).tobytes(), "big", signed=True))
+            out[doc, k] = np.packbits(np.add.reduceat(bits, first, axis=0, dtype=np.int64) * 2 > n[:, None], axis=1).view(">u8")[:, 0]
         return out
 
     def run(batches):
         for batch in batches:
-            found = [one(x.as_py()) for x in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int64()))], names=["_id", "_fps"])
+            for start in range(0, batch.num_rows, 200):
+                part = batch.slice(start, 200)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(list(some(part.column(1)).view(np.int64)), pa.list_(pa.int64()))], names=["_id", "_fps"])
 
     return run
 

@@ -129,3 +129,31 @@ def test_near_stage_keeps_other_texts_of_a_repeated_id(spark):
     rows = [(1, text), (2, text + " more"), (2, "a text of its own under a repeated id"), (None, text)]
     kept = simhash.drop_near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     assert {tuple(r) for r in kept} == {rows[0], rows[2], rows[3]}
+
+
+def test_bound_of_parities_loses_no_similar_pair():
+    """What differs in the bits differs in the sets, whatever their sizes; most unlike pairs are told by it."""
+    import numpy as np
+
+    rng, told = np.random.default_rng(3), 0
+    for n in (1, 5, 40, 300, 5000):
+        for share in (0.0, 0.5, 0.75, 0.8, 0.9, 1.0):
+            a = rng.integers(-(2**63), 2**63, n, np.int64)
+            b = np.r_[a[: round(share * n)], rng.integers(-(2**63), 2**63, max(1, round((1 - share) * n * rng.choice([1, 3]))), np.int64)]
+            bits = near_verify.odd_bits(np.r_[a, b].view(np.uint64), np.array([len(a), len(b)]))
+            apart = len({*a.tolist()} ^ {*b.tolist()})
+            assert near_verify.least_apart(*bits) <= apart and near_verify.least_apart(*bits[::-1]) <= apart
+            if n >= 40 and share <= 0.5:
+                told += near_verify.least_apart(*bits) > (len(a) + len(b)) / 9
+    assert told == 6
+
+
+def test_word_fingerprints_of_a_batch_are_those_of_each_text():
+    import pyarrow as pa
+
+    texts = [["a", "b", "a"], [], ["é", "b"], ["x"], None, ["b", "a"]]
+    run = simhash._word_fingerprints(3, 42)
+    got = [r for b in run([pa.RecordBatch.from_arrays([pa.array(range(6)), pa.array(texts, pa.list_(pa.string()))], names=["_id", "_words"])]) for r in b.column(1).to_pylist()]
+    for t, fps in zip(texts, got):
+        assert fps == [r for b in run([pa.RecordBatch.from_arrays([pa.array([0]), pa.array([t], pa.list_(pa.string()))], names=["_id", "_words"])]) for r in b.column(1).to_pylist()][0]
+    assert got[1] == got[4] == [0, 0, 0] and got[0] == got[5] and got[0] != got[2]
