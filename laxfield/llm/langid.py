@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from laxfield.llm.common import smallest_hashes
+from laxfield.llm.common import lean, smallest_hashes
 
 WINDOW, WIDTHS, FILTERS, EMBED = 256, (2, 3, 4), 8, 8
 PER_LANGUAGE, PER_TEXT = 800, 6
@@ -182,7 +182,7 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.int64(), pa.string(), pa.binary()))], names=["_id", "_lang", "_window"])
 
-    rows = texts.select(F.col("_id").cast("long").alias("_id"), "_lang", "_text").mapInArrow(cut_windows, "_id long, _lang string, _window binary").collect()
+    rows = texts.select(F.col("_id").cast("long").alias("_id"), "_lang", "_text").mapInArrow(lean(cut_windows), "_id long, _lang string, _window binary").collect()
     rows.sort(key=lambda r: (r["_id"], r["_window"]))
     languages = sorted({r["_lang"] for r in rows})
     model = ByteCNN(languages)
@@ -203,7 +203,7 @@ def identify(docs: DataFrame, model: ByteCNN, id_col: str = "doc_id", text_col:
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64())], names=["doc_id", "lang_pred", "score"])
 
     slim = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("_text"))
-    return slim.mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return slim.mapInArrow(lean(run), "doc_id long, lang_pred string, score double")
 
 
 def keep_identified(docs: DataFrame, model: ByteCNN, id_col: str = "doc_id", text_col: str = "text", least: float = LEAST_SCORE, sure_from: int = SURE_FROM) -> DataFrame:
@@ -222,4 +222,4 @@ def keep_identified(docs: DataFrame, model: ByteCNN, id_col: str = "doc_id", tex
                 found = zip(texts, model.predict(texts))
                 yield part.filter(pa.array([lang != UNKNOWN and (sure >= least or len(t) < sure_from) for t, (lang, sure) in found], pa.bool_()))
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(lean(run), schema)

@@ -24,6 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from laxfield.llm.common import lean
 from laxfield.llm.tokens import KEEP, encoder
 
 WINDOW, END_ID = 4096, 2
@@ -157,7 +158,7 @@ def pack(docs: DataFrame, tokenizer: str, id_col: str = "doc_id", text_col: str
     """One row a piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset (and ids). ``keep``: pieces that each worker's encoder remembers."""
     slim = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text"))
     schema = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long" + ", ids array<long>" * with_ids
-    return slim.mapInArrow(_pack(tokenizer, end_id, window, with_ids, keep), schema)
+    return slim.mapInArrow(lean(_pack(tokenizer, end_id, window, with_ids, keep)), schema)
 
 
 def padding(pieces: DataFrame, window: int = WINDOW) -> DataFrame:

@@ -34,7 +34,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from laxfield.llm import shingles as S
-from laxfield.llm.common import cut, keep_or_drop
+from laxfield.llm.common import cut, keep_or_drop, lean
 
 SEED, SHINGLE, RADIUS = 42, 3, 2
 
@@ -69,7 +69,7 @@ def _fingerprints(width: int, seed: int):
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = SHINGLE, seed: int = SEED) -> DataFrame:
     """_id and _fp, the fingerprint as a signed 64-bit integer."""
     slim = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text"))
-    return slim.mapInArrow(_fingerprints(width, seed), "_id long, _fp long")
+    return slim.mapInArrow(lean(_fingerprints(width, seed)), "_id long, _fp long")
 
 
 class BKForest:
@@ -202,7 +202,7 @@ def fingerprint_links(distinct: DataFrame, radius: int = RADIUS, family: Column
         of = F.shiftrightunsigned("_fp", a).bitwiseAND(F.lit((1 << bits) - 1))
         shards.append(F.shiftleft((family * 1000 + F.lit(n)).cast("long"), 44).bitwiseOR(of))
     rows = distinct.select("_fp", F.explode(F.array(*shards)).alias("_shard"))
-    return rows.repartition("_shard").sortWithinPartitions("_shard").mapInArrow(_shard_edges(radius), "_a long, _b long")
+    return rows.repartition("_shard").sortWithinPartitions("_shard").mapInArrow(lean(_shard_edges(radius)), "_a long, _b long")
 
 
 def components(edges: DataFrame, most: int = 60) -> DataFrame:
@@ -299,7 +299,7 @@ def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
         slim = slim.withColumn("_id", F.col("_row"))
     slim = slim.select("_id", "_text")
     words = S.with_words(slim, "_text").select("_id", "_words")  # the words that the verification sees
-    fps = cut(words.mapInArrow(_word_fingerprints(families, SEED), "_id long, _fps array<long>"))
+    fps = cut(words.mapInArrow(lean(_word_fingerprints(families, SEED)), "_id long, _fps array<long>"))
     each = fps.select("_id", F.posexplode("_fps").alias("_family", "_fp"))
     distinct = cut(each.groupBy("_family", "_fp").agg(F.count(F.lit(1)).alias("_n")))
     edges = cut(fingerprint_links(distinct, radius, F.col("_family"), 100).distinct())

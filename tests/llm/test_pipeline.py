@@ -1,5 +1,9 @@
+import os
 import random
 import re
+import subprocess
+import sys
+from pathlib import Path
 
 import pytest
 
@@ -157,3 +161,39 @@ def test_word_fingerprints_of_a_batch_are_those_of_each_text():
     for t, fps in zip(texts, got):
         assert fps == [r for b in run([pa.RecordBatch.from_arrays([pa.array([0]), pa.array([t], pa.list_(pa.string()))], names=["_id", "_words"])]) for r in b.column(1).to_pylist()][0]
     assert got[1] == got[4] == [0, 0, 0] and got[0] == got[5] and got[0] != got[2]
+
+
+LEFT_OVER = """
+from laxfield.llm.common import lean
+
+def rss():
+    return int(open("/proc/self/statm").read().split()[1]) * 4096 / 1e6
+
+kept = []
+
+def task(batches):
+    x = [bytes(200) for _ in range(500_000)]
+    kept.append(x[-1])  # near the top of the heap
+    yield from batches
+
+began = rss()
+assert list(lean(task)([1, 2])) == [1, 2]
+print(rss() - began)
+"""
+
+
+def test_a_worker_gives_back_what_its_tasks_have_freed():
+    out = subprocess.run([sys.executable, "-c", LEFT_OVER], capture_output=True, text=True, check=True, cwd=Path(__file__).parents[2], env=os.environ | {"PYTHONMALLOC": "malloc"})
+    assert float(out.stdout) < 20
+
+
+def test_stages_of_the_pipeline_run_lean(spark, monkeypatch):
+    from laxfield.llm import langid, near_verify, packing, simhash
+
+    seen = []
+    for module in (langid, near_verify, packing, simhash):
+        monkeypatch.setattr(module, "lean", lambda run, name=module.__name__.rsplit(".", 1)[1]: seen.append(name) or run)
+    packing.pack(spark.createDataFrame([(1, "a word")], "doc_id long, text string"), "unread")
+    langid.identify(spark.createDataFrame([(1, "a word")], "doc_id long, text string"), langid.ByteCNN(["en"]))
+    simhash.fingerprints(spark.createDataFrame([(1, "a word")], "doc_id long, text string"))
+    assert seen == ["packing", "langid", "simhash"]
