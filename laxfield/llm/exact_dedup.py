@@ -25,8 +25,9 @@ from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from laxfield.llm.common import cut, keep_or_drop
+from laxfield.llm.common import cut, keep_or_drop, local_frame
 
 BLOCK_CHARS = 512
 #: Single blanks stay as they are, all other runs of white space become one.
@@ -51,7 +52,7 @@ def _numbered(distinct: DataFrame, by: list[str]) -> DataFrame:
     for part, n in sizes:
         rows.append((part, before))
         before += n
-    offsets = distinct.sparkSession.createDataFrame(rows, "_part int, _before long")
+    offsets = local_frame(distinct.sparkSession, rows, StructType().add("_part", "integer").add("_before", "long"))
     return ranked.join(F.broadcast(offsets), "_part").select(*by, (F.col("_before") + F.col("_at")).alias("_name"))
 
 

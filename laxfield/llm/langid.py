@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from laxfield.llm.common import lean, smallest_hashes
+from laxfield.llm.common import lean, local_frame, smallest_hashes
 
 WINDOW, WIDTHS, FILTERS, EMBED = 256, (2, 3, 4), 8, 8
 PER_LANGUAGE, PER_TEXT = 800, 6
@@ -168,7 +168,7 @@ def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
     """Fits on at most ``per_language`` texts a language and ``per_text`` windows a text."""
     learn = F.lit(True) if learn is None else learn
     labelled = docs.filter(learn & F.col(lang_col).isNotNull() & F.col(id_col).isNotNull()).select(F.col(id_col).alias("_id"), F.col(lang_col).alias("_lang"))
-    chosen = docs.sparkSession.createDataFrame(smallest_hashes(labelled, "_lang", per_language), labelled.schema)
+    chosen = local_frame(docs.sparkSession, smallest_hashes(labelled, "_lang", per_language), labelled.schema)
     texts = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), F.col(lang_col).alias("_lang")).join(F.broadcast(chosen), ["_id", "_lang"])
 
     def cut_windows(batches):

@@ -151,6 +151,7 @@ def _pack(path: str, end_id: int, window: int, with_ids: bool, keep: int):
         if out:
             yield batch_of(out)
 
+    run.keeps = path, keep  # the encoder
     return run
 
 

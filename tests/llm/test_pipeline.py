@@ -197,3 +197,63 @@ def test_stages_of_the_pipeline_run_lean(spark, monkeypatch):
     langid.identify(spark.createDataFrame([(1, "a word")], "doc_id long, text string"), langid.ByteCNN(["en"]))
     simhash.fingerprints(spark.createDataFrame([(1, "a word")], "doc_id long, text string"))
     assert seen == ["packing", "langid", "simhash"]
+
+
+def test_a_worker_forgets_the_encoder_in_tasks_of_other_stages():
+    import pyarrow as pa
+
+    from laxfield.llm import common, packing
+    from laxfield.llm.queries import tokenizer
+
+    texts = [pa.RecordBatch.from_arrays([pa.array([1]), pa.array(["a word"])], names=["_id", "_text"])]
+    name = tokenizer("word_bpe_49k.json"), 100
+    for _ in range(2):
+        first = common.kept.get(name)
+        assert list(common.lean(packing._pack(name[0], 2, 4096, False, name[1]))(texts))
+        assert name in common.kept and first in (None, common.kept[name])  # it stays from one task of packing to the next
+    assert list(common.lean(lambda batches: batches)([1])) == [1]
+    assert not common.kept
+
+
+def test_small_tables_of_the_driver_need_no_python_worker(spark):
+    from pyspark.sql.types import StructType
+
+    from laxfield.llm import langid
+    from laxfield.llm.common import local_frame
+
+    schema = StructType().add("a", "long").add("b", "string").add("c", "double")
+    for rows in ([(1, "x", 0.5), (None, None, None)], []):
+        df = local_frame(spark, rows, schema)
+        assert df.schema == schema and [tuple(r) for r in df.collect()] == rows
+    shapes = []
+    plain, spark_class = type(spark).createDataFrame, type(spark)
+    try:
+        spark_class.createDataFrame = lambda self, data, *a, **b: shapes.append(type(data).__name__) or plain(self, data, *a, **b)
+        docs = plain(spark, [(1, "a text", "en"), (2, "ein Text", "de")], "doc_id long, text string, lang string")
+        langid.train(docs)
+    finally:
+        spark_class.createDataFrame = plain
+    assert shapes == ["Table"] * 2
+
+
+def test_stages_in_python_get_small_batches(spark):
+    import corpus_pipeline
+    import pyarrow as pa
+
+    def sizes(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([b.num_rows])], names=["n"])
+
+    key, docs = "spark.sql.execution.arrow.maxRecordsPerBatch", spark.createDataFrame([(1, "a text", "en")], "doc_id long, text string, lang string")
+    before = spark.conf.get(key)
+    try:
+        for stage in (corpus_pipeline.language, corpus_pipeline.near, corpus_pipeline.packed):
+            spark.conf.set(key, "10000")
+            stage(spark, docs, "")
+            got = [r.n for r in spark.range(0, 3500, 1, 1).mapInArrow(sizes, "n long").collect()]
+            assert sum(got) == 3500 and max(got) <= corpus_pipeline.ROWS_AT_ONCE
+        spark.conf.set(key, "300")  # a smaller limit is left alone
+        corpus_pipeline.packed(spark, docs, "")
+        assert spark.conf.get(key) == "300"
+    finally:
+        spark.conf.set(key, before)
