@@ -45,3 +45,13 @@ def test_many_words_take_the_join(spark, monkeypatch):
     assert S.keyword_search_bags(asks, bags, 3) is None
     terms = bags.select("entity_id", F.explode("words").alias("term")).withColumn("tf", F.lit(1).cast("long"))
     assert S.keyword_search(asks, terms, 3).filter("query_id = 103").count() == 3
+
+
+def test_comparison_reads_orders_from_one_file(spark, sf):
+    """Asks and answers of either method come from the file that the first run joins orders into, not from joins of their own."""
+    from laxfield.workloads import Run, compare_search
+
+    run = Run(spark, sf, "ORD")
+    assert {r.method for r in compare_search(run).collect()} == {"relaxed", "keyword"}
+    assert all("laxfield-orders" in f for f in run.right_terms.inputFiles())
+    run.free()
